@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, jaccard, sentencepieces, sharding
+from . import decontamination, exact_dedup, jaccard, sentencepieces, sharding
 
 
 def queries() -> dict:
     return {
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
+        "op6_decontamination": decontamination.op6_decontamination,
         "op7_sharding": sharding.op7_sharding,
         "op9_jaccard_join": jaccard.op9_jaccard_join,
         "op10_sentencepiece": sentencepieces.op10_sentencepiece,
