@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontamination, exact_dedup, jaccard, sentencepieces, sharding
+from . import decontamination, exact_dedup, jaccard, language_id, sentencepieces, sharding
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
         "op6_decontamination": decontamination.op6_decontamination,
         "op7_sharding": sharding.op7_sharding,
+        "op8_language_id": language_id.op8_language_id,
         "op9_jaccard_join": jaccard.op9_jaccard_join,
         "op10_sentencepiece": sentencepieces.op10_sentencepiece,
     }
