@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontamination, exact_dedup, jaccard, language_id, sentencepieces, sharding
+from . import decontamination, exact_dedup, jaccard, language_id, sentencepieces, sharding, token_counts, warc
 
 
 def queries() -> dict:
     return {
+        "op1_token_counts": token_counts.op1_token_counts,
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
+        "op3_warc": warc.op3_warc,
         "op6_decontamination": decontamination.op6_decontamination,
         "op7_sharding": sharding.op7_sharding,
         "op8_language_id": language_id.op8_language_id,
