@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontamination, exact_dedup, jaccard, language_id, sentencepieces, sharding, token_counts, warc
+from . import decontamination, exact_dedup, html_text, jaccard, language_id, sentencepieces, sharding, token_counts, url_filter, warc
 
 
 def queries() -> dict:
@@ -10,6 +10,8 @@ def queries() -> dict:
         "op1_token_counts": token_counts.op1_token_counts,
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
         "op3_warc": warc.op3_warc,
+        "op4_html_text": html_text.op4_html_text,
+        "op5_url_filter": url_filter.op5_url_filter,
         "op6_decontamination": decontamination.op6_decontamination,
         "op7_sharding": sharding.op7_sharding,
         "op8_language_id": language_id.op8_language_id,
