@@ -117,10 +117,13 @@ def _blocks(bench: DataFrame, item_col: str, text_col: str, block_bytes: int) ->
     return [[(r.i, bytes(r.t)) for r in rows.filter(F.pmod(F.xxhash64("i"), F.lit(n)) == k).collect()] for k in range(n)]
 
 
-def _spans(docs: DataFrame, items: list[tuple[str, bytes]], width: int, shard_words: int) -> DataFrame:
-    """(every column of docs but text_bytes, n_words, starts, ends, items)."""
+def _spans(docs: DataFrame, items: list[tuple[str, bytes]], width: int, shard_words: int, within: str | None = None) -> DataFrame:
+    """(every column of docs but text_bytes, n_words, starts, ends, items). The text is the column text_bytes, or field ``within`` of the only column."""
     names = [c for c in docs.columns if c != "text_bytes"]
-    at = docs.columns.index("text_bytes")
+
+    def texts(batch: pa.RecordBatch) -> pa.Array:
+        return batch.column("text_bytes") if within is None else batch.column(0).field(within).cast(pa.binary())
+
     shared = docs.sparkSession.sparkContext.broadcast(Phrases(items, width))  # a block of the benchmark
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -137,7 +140,7 @@ def _spans(docs: DataFrame, items: list[tuple[str, bytes]], width: int, shard_wo
 
         for batch in batches:
             done = 0
-            for j, t in enumerate(batch.column(at)):
+            for j, t in enumerate(texts(batch)):
                 shard.add(t.as_py())
                 if shard.words >= shard_words:
                     held.append(batch.select(names).slice(done, j + 1 - done))
@@ -186,15 +189,12 @@ def verdicts(spans: DataFrame) -> DataFrame:
 def drop_contaminated(docs: DataFrame, bench: DataFrame, text_col: str = "text", **options) -> DataFrame:
     """The clean rows with all their columns, in one pass (one block) over the documents."""
     ship(docs.sparkSession)
-    names = docs.columns
     blocks = _blocks(bench, options.get("item_col", "item_id"), options.get("item_text", "text"), options.get("block_bytes", 32 << 20))
-    kept = docs.select(F.struct(*[docs[c] for c in names]).alias("row"))
-    for items in blocks:
-        if len(blocks) > 1:
-            raise ValueError("several blocks: use contaminated_spans and join by id")
-        spans = _spans(kept.select("row", F.col(f"row.{text_col}").cast("binary").alias("text_bytes")), items, options.get("width", 13), options.get("shard_words", 2_000_000))
-        kept = verdicts(spans).filter("not contaminated").select("row")
-    return kept.select("row.*")
+    if len(blocks) > 1:
+        raise ValueError("several blocks: use contaminated_spans and join by id")
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"))
+    spans = _spans(rows, blocks[0], options.get("width", 13), options.get("shard_words", 2_000_000), text_col)
+    return verdicts(spans).filter("not contaminated").select("row.*")
 
 
 def cut_spans(text: bytes, starts: list[int], ends: list[int]) -> bytes:
