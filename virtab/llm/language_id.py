@@ -166,7 +166,8 @@ class Labeller:
         except KeyError:
             if len(self.at) >= self.remembered:
                 self._reset()
-            new = list(set(words) - self.at.keys())
+            at = self.at
+            new = [w for w in dict.fromkeys(words) if w not in at]
             n = len(self.at)
             while n + len(new) > len(self.table):
                 self.table = np.concatenate([self.table, np.zeros_like(self.table)])
