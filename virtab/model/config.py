@@ -27,7 +27,7 @@ def _model(spec: dict, spark: SparkSession, sf_dir: str):
         return RestModel(spec["url"], spec["returns"], float(spec.get("timeout", 10)), int(spec.get("retries", 2)))
     if kind == "replay":
         rows = spark.sql(spec["query"]) if "query" in spec else spark.read.parquet(spec["path"].replace("{sf_dir}", sf_dir))
-        return ReplayModel(rows, tuple(spec["on"]))
+        return ReplayModel(rows, tuple(spec["keys"]))
     raise SchemaError(f"unknown kind of model {kind!r}")
 
 
