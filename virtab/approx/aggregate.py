@@ -79,7 +79,17 @@ def aggregate_over(base: DataFrame, key: list[str], rows_of: Callable[[DataFrame
         one = m.spread(agg, 0) * math.sqrt(m.n) if agg == "avg" else m.spread(agg, total) * math.sqrt(m.n) / math.sqrt(max(1e-9, 1 - m.n / total))
         need = (q * one / (error * abs(est))) ** 2 if est else 4 * n
         need = need / (1 + need / total)
-        n = min(total, max(2 * n, math.ceil(1.2 * need)))
+        n = min(total, max(2 * n, math.ceil(1.2 * need)), affordable(budget, ledger, n))
+
+
+def affordable(budget: Budget, ledger: Ledger, n: int) -> int:
+    """Blobs that the budget still allows at the price and calls a blob has taken so far; at least one more than now, which ends the loop."""
+    most = [math.inf]
+    if budget.dollars is not None and ledger.dollars():
+        most.append(float(budget.dollars * n / ledger.dollars()))
+    if budget.calls is not None and ledger.calls():
+        most.append(budget.calls * n / ledger.calls())
+    return max(n + 1, int(min(most))) if min(most) < math.inf else 1 << 62
 
 
 def unseen(n: int) -> float:

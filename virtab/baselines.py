@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from .approx.sampling import pick_rows
 from .approx.selection import Selection, select_recall
@@ -47,7 +48,7 @@ def generator_query(docs: DataFrame) -> DataFrame:
     return docs.lateralJoin(Lines(F.col("text").outer())).select("doc_id", "line_no", "line")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def sentiment_udf(text: pd.Series) -> pd.Series:
     """The scalar-function baseline of the sentiment model."""
     p, q = text.str.count("ing"), text.str.count("tion")

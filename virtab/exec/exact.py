@@ -77,30 +77,48 @@ def static_order(schema: Schema, clauses: list[frozenset], order: str, seed: int
 
 @dataclass
 class Flow:
-    """Flattened rows so far, with the models that have run on them."""
+    """Flattened rows so far, with the models that have run on them.
+
+    Keys keep their names; any other column is ``table__column``, as tables of a chain may use a name twice.
+    """
 
     generator: Generator
+    base: str
     rows: DataFrame
     done: set[str] = field(default_factory=set)
 
+    def __post_init__(self):
+        s = self.generator.schema
+        self.keys = {k for t in (*s.bases.values(), *s.virtuals.values(), *s.metas.values()) for k in t.key}
+        self.rows = self._named(self.rows, self.base)
+
+    def _named(self, df: DataFrame, table: str) -> DataFrame:
+        return df.select(*[F.col(c).alias(c if c in self.keys or c.startswith("__") else f"{table}__{c}") for c in df.columns])
+
+    def column(self, name: str) -> Column:
+        t, c = split_name(name)
+        return F.col(c if c in self.keys else f"{t}__{c}")
+
+    def keep(self, clause: frozenset) -> None:
+        self.rows = self.rows.filter(clause_expr(clause, self.column))
+
     def apply(self, m: Mapping) -> None:
         if m.name in self.done:
             return
-        names = list(dict.fromkeys(split_name(c)[1] for c in m.inputs))
         keys = list(self.generator.input_keys(m))
-        inputs = self.rows.select(*names).filter(" and ".join(f"`{k}` is not null" for k in keys)).dropDuplicates(keys)
-        out = self.generator.run(m, inputs)
-        shared = [c for c in out.columns if c in self.rows.columns]
-        self.rows = self.rows.join(out, shared, "left")
+        wanted = {split_name(c)[1]: self.column(c) for c in m.inputs}
+        inputs = self.rows.select(*[c.alias(n) for n, c in wanted.items()]).filter(" and ".join(f"`{k}` is not null" for k in keys)).dropDuplicates(keys)
+        out = self._named(self.generator.run(m, inputs), m.target)
+        self.rows = self.rows.join(out, [c for c in out.columns if c in self.rows.columns], "left")
         self.done.add(m.name)
 
-    def present(self, columns) -> DataFrame:
-        """Rows that exist in every virtual table the columns name: a blob without outputs has none."""
+    def answer(self, columns) -> DataFrame:
+        """The wanted columns of rows that exist in every virtual table they name: a blob without outputs has none."""
         rows = self.rows
         for m in plan_models(self.generator.schema, columns):
             if m.cardinality != "one" and any(split_name(c)[0] == m.target for c in columns):
-                rows = rows.filter(F.col(split_name(m.outputs[0])[1]).isNotNull())
-        return rows
+                rows = rows.filter(self.column(m.outputs[0]).isNotNull())
+        return rows.select(*[c.alias(n) for n, c in {split_name(x)[1]: self.column(x) for x in columns}.items()])
 
 
 def run_exact(q: Query, strategy: str = "filtered", order: str = "cost_asc", seed: int = 0, generator: Generator | None = None, clauses: list[frozenset] | None = None) -> tuple[DataFrame, Ledger]:
@@ -108,23 +126,23 @@ def run_exact(q: Query, strategy: str = "filtered", order: str = "cost_asc", see
     ``ordered`` runs the clauses one by one in a static order, each on the rows the former left."""
     g = generator or Generator(q.schema)
     cs = clauses if clauses is not None else q.clauses()
-    flow = Flow(g, q.base().rows if strategy == "exhaustive" else q.survivors())
-    wanted = set(q.columns) | {c for x in cs for c in clause_columns(x)}
+    late = strategy == "exhaustive" and q.stored is not None
+    flow = Flow(g, q.base().name, q.base().rows.withColumn("__stored", q.stored) if late else q.survivors())
     if strategy == "ordered":
-        for c in (cs if clauses is not None else static_order(q.schema, cs, order, seed)):
+        for c in cs if clauses is not None else static_order(q.schema, cs, order, seed):
             for m in clause_models(q.schema, c):
                 flow.apply(m)
-            flow.rows = flow.rows.filter(clause_expr(c))
+            flow.keep(c)
         for m in plan_models(q.schema, q.columns):
             flow.apply(m)
     else:
-        for m in plan_models(q.schema, wanted):
+        for m in plan_models(q.schema, set(q.columns) | {c for x in cs for c in clause_columns(x)}):
             flow.apply(m)
-        if q.stored is not None:
-            flow.rows = flow.rows.filter(q.stored)
+        if late:
+            flow.rows = flow.rows.filter("__stored")
         for c in cs:
-            flow.rows = flow.rows.filter(clause_expr(c))
-    out = flow.present(q.columns).select(*dict.fromkeys(split_name(c)[1] for c in q.columns))
+            flow.keep(c)
+    out = flow.answer(q.columns)
     return (out.limit(q.limit) if q.limit is not None else out), g.ledger
 
 
@@ -169,14 +187,14 @@ def limit_query(q: Query, k: int, first: int = 64, growth: int = 2, seed: int =
 
 def run_on(q: Query, blobs: DataFrame, g: Generator, order: str = "cost_asc") -> tuple[DataFrame, Ledger]:
     """The ordered strategy over given blobs."""
-    flow = Flow(g, blobs)
+    flow = Flow(g, q.base().name, blobs)
     for c in static_order(q.schema, q.clauses(), order):
         for m in clause_models(q.schema, c):
             flow.apply(m)
-        flow.rows = flow.rows.filter(clause_expr(c))
+        flow.keep(c)
     for m in plan_models(q.schema, q.columns):
         flow.apply(m)
-    return flow.present(q.columns).select(*dict.fromkeys(split_name(c)[1] for c in q.columns)), g.ledger
+    return flow.answer(q.columns), g.ledger
 
 
 def estimate_cost(q: Query, sample: int = 200, confidence: float = 0.95, seed: int = 0, order: str = "cost_asc") -> dict:

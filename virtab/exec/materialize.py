@@ -98,8 +98,7 @@ class Generator:
             if t not in have:
                 have[t] = out
             else:
-                shared = [c for c in out.columns if c in have[t].columns]
-                have[t] = have[t].join(out, shared, "inner" if m.cardinality == "one" else "left")
+                have[t] = have[t].join(out, list(self.input_keys(m)), "inner" if m.cardinality == "one" else "left")
         return have
 
 

@@ -58,7 +58,7 @@ def range_rows(spark: SparkSession, sf: str) -> DataFrame:
     return spark.range(1000).select("id", (F.col("id") % 7).alias("m"))
 
 
-@query("select * from (values (1, 0.0), (2, 3.0), (2, 6.0)) t(blob, v)")
+@query("select blob, v::double as v from (values (1, 0.0), (2, 3.0), (2, 6.0)) t(blob, v)")
 def literal_rows(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame([(1, 0.0), (2, 3.0), (2, 6.0)], "blob int, v double")
 

@@ -78,9 +78,11 @@ def to_table(stream: DataFrame, mode: str = "append", checkpoint: str | None = N
             spark.conf.set(STORE, before)
     out = shared_path(spark, "stream")
     point = checkpoint or shared_path(spark, "point")
-    if mode == "append":
+    files = mode == "append" and checkpoint is None  # a file sink cannot go on in another folder
+    if files:
         q = stream.writeStream.format("parquet").option("path", out).option("checkpointLocation", point).trigger(availableNow=True).start()
     else:
-        q = stream.writeStream.foreachBatch(lambda b, i: b.withColumn("batch", F.lit(i)).write.mode("append").parquet(out)).outputMode(mode).option("checkpointLocation", point).trigger(availableNow=True).start()
+        q = stream.writeStream.foreachBatch(lambda b, i: b.withColumn("batch", F.lit(i).cast("long")).write.mode("append").parquet(out)).outputMode(mode).option("checkpointLocation", point).trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.read.parquet(out)
+    kinds = stream.schema if files else StructType([*stream.schema, StructField("batch", LongType())])
+    return spark.read.schema(kinds).parquet(out)
