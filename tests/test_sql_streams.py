@@ -3,7 +3,7 @@ from decimal import Decimal
 import pytest
 
 from virtab.memo.store import Memo
-from virtab.operators import live, relational, virtual  # noqa: F401
+from virtab.operators import extra, live, relational, virtual  # noqa: F401
 from virtab.operators.registry import QUERIES, SQL
 from virtab.plans.analyze import demand
 from virtab.sql.grammar import TargetError, Targets, split_targets
@@ -110,3 +110,30 @@ def test_query_equals_its_sql(spark, duck, name):
     cols = [c[0] for c in cur.description]
     assert sorted(cols) == sorted(df.columns)
     assert norm([r.asDict() for r in df.collect()], cols) == norm([dict(zip(cols, r)) for r in cur.fetchall()], cols)
+
+
+def test_budget_guard_refuses_dear_texts(spark):
+    from virtab.exec.ledger import BudgetExceeded
+
+    s = VirtualSession(spark, wl.street(spark, TINY))
+    with pytest.raises(BudgetExceeded):
+        s.sql("select * from colours", max_dollars=Decimal("1"))
+    assert s.sql("select count(*) from scene SPEND 100").count() == 1
+
+
+def test_measures(spark):
+    got = {(r.drawn, r.correction): r.met for r in QUERIES["recall_over_seeds"](spark, SF).collect()}
+    assert all(v >= 0.9 for (n, c), v in got.items() if c != "none") and got[100, "none"] < 0.9
+    regret = {r["rank"]: r.regret for r in QUERIES["adaptive_regret"](spark, SF).collect()}
+    assert regret["rejection"] < 1.0
+    calls = {r.how: r.calls for r in QUERIES["limit_by_score"](spark, SF).collect()}
+    assert calls["score"] < calls["hash"]
+    memo = [QUERIES[f"cost_memo_after_{k}"](spark, SF).first().calls for k in (0, 1, 2)]
+    assert memo[0] > memo[1] >= memo[2]
+
+
+def test_sizes_of_wrappers_and_configuration():
+    from pathlib import Path
+
+    text = (Path(__file__).parents[1] / "examples" / "posts.yaml").read_text()
+    assert len(text.splitlines()) <= 10

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterable
+from decimal import Decimal
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -71,7 +72,7 @@ class Generator:
 
         if self.memo is None or not m.deterministic:
             rows = stored(inputs, f"in-{m.name}")
-            self.ledger.add(m, rows.count(), run_id)
+            self.ledger.add(m, rows.count(), run_id, self._units(m, rows))
             out = call(rows)
         else:
             todo = stored(self.memo.missing(m, inputs, keys), f"in-{m.name}")
@@ -79,7 +80,7 @@ class Generator:
                 self.ledger.add(m, 0, run_id)
             else:
                 run, calls = self.memo.commit(m, todo, call(todo), keys)
-                self.ledger.add(m, calls, run)
+                self.ledger.add(m, calls, run, self._units(m, todo))
             out = self.memo.read(m, schema).join(inputs.select(*keys), list(keys), "left_semi")
         if m.cardinality == "many" and m.max_fanout is not None:
             over = out.groupBy(*keys).count().filter(F.col("count") > m.max_fanout)
@@ -87,6 +88,13 @@ class Generator:
                 raise FanoutError(f"model {m.name} gave more than {m.max_fanout} rows for an input")
         return out
 
+    @staticmethod
+    def _units(m: Mapping, rows: DataFrame) -> Decimal | None:
+        """Sum of the column that a price per unit goes by."""
+        if m.price.per_unit is None or m.price.unit_col is None:
+            return None
+        return Decimal(str(rows.agg(F.coalesce(F.sum(m.price.unit_col), F.lit(0))).first()[0]))
+
     def materialize(self, columns: Iterable[str], blobs: DataFrame | None = None, base: str | None = None, run_id: str = "") -> dict[str, DataFrame]:
         """Every table that the wanted columns need, generated for the blobs (all of them by default)."""
         have: dict[str, DataFrame] = {n: b.rows for n, b in (*self.schema.bases.items(), *self.schema.metas.items())}

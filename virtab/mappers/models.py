@@ -111,8 +111,10 @@ class RestModel:
     timeout: float = 10.0
     retries: int = 2
     pause: float = 0.2
+    parallelism: int | None = None  # requests at once, at most: the number of tasks
 
     def run(self, inputs: DataFrame, keys: tuple[str, ...], batch: int = 1) -> DataFrame:
+        inputs = inputs if self.parallelism is None else inputs.coalesce(self.parallelism)
         url, timeout, retries, pause = self.url, self.timeout, self.retries, self.pause
 
         def load():

@@ -32,8 +32,29 @@ class VirtualSession:
             return self._approximate(query, targets.error, targets.confidence, targets.spend or max_dollars, seed)
         if targets.recall is not None or targets.precision is not None:
             raise TargetError("recall and precision targets need a proxy: use virtab.approx.selection")
+        if max_dollars is not None or targets.spend is not None:
+            self._guard(query, min(x for x in (max_dollars, targets.spend) if x is not None))
         return self._exact(query)
 
+    def _guard(self, text: str, most: Decimal, sample: int = 100) -> None:
+        """Refuses a text whose estimated price is over the limit: the needed models run on a few blobs of each base."""
+        from ..approx.aggregate import guard
+        from ..approx.sampling import sample_blobs
+
+        want = demand(self.spark, self.schema, text)
+        columns = [f"{t}.{c}" for t, cs in want.columns.items() for c in cs]
+        price = 0.0
+        for base in self.schema.bases.values():
+            mine = [c for c in columns if self.schema.blob_key(c.split(".")[0]) == base.key]
+            if mine:
+                g = Generator(self.schema, self.memo, Ledger())
+                total = base.rows.count()
+                n = min(sample, total)
+                g.materialize(mine, sample_blobs(base.rows, list(base.key), n), base.name)
+                self.ledger.rows += g.ledger.rows
+                price += float(g.ledger.dollars()) / max(1, n) * total
+        guard(price, most)
+
     def remembered(self, text: str) -> DataFrame:
         """The query over what the memo holds: no model runs."""
         have = {b.name: b.rows for b in (*self.schema.bases.values(), *self.schema.metas.values())}
