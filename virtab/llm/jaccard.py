@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from .components import components
 from .shingles import WordHashes, differing_bits, folded, mix, parity, shingle_set
-from .store import materialise, ship
+from .store import materialise, most_frequent, ship
 
 def _signed(h: np.ndarray) -> pa.Array:
     return pa.array(h.view(np.int64))
@@ -55,9 +55,10 @@ def common_shingles(rows: DataFrame, width: int, num: int, den: int, often: int
             if keys:
                 yield pa.RecordBatch.from_arrays([_signed(np.concatenate(keys))], names=["h"])
 
-    counts = rows.mapInArrow(lowest, "h long").groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= often)
-    top = counts.orderBy(F.desc("n"), "h").limit(keep).toArrow()
-    return top.column("h").to_numpy().astype(np.int64).view(np.uint64)[::-1]
+    counts = materialise(rows.mapInArrow(lowest, "h long").groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= often), "common")
+    top = most_frequent(counts, "h", "n", keep).toArrow()
+    h, n = (top.column(c).to_numpy().astype(np.int64) for c in ("h", "n"))
+    return h.view(np.uint64)[np.lexsort((h, n))]
 
 
 def prefix(n: int, num: int, den: int) -> int:
@@ -272,6 +273,7 @@ def linked(pairs: DataFrame, rows: DataFrame, width: int, num: int, den: int, br
                     ids_, sets, size = [], [], 0
         if ids_:
             yield give()
+        pa.default_memory_pool().release_unused()
 
     def exact(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -284,6 +286,7 @@ def linked(pairs: DataFrame, rows: DataFrame, width: int, num: int, den: int, br
                 ok[j] = den * shared >= num * (len(both) - shared)
             keep = pa.array(ok)
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(keep), batch.column(1).filter(keep)], names=["a", "b"])
+        pa.default_memory_pool().release_unused()
 
     sets = materialise(rows.join(wanted, rows.id == ids.want, "left_semi").mapInArrow(arrays, "id long, s array<long>"), "sets")
     full = pairs.select("a", "b").join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")

@@ -10,6 +10,7 @@ import zipfile
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _LOCAL = "file:///tmp/virtab-checkpoints"
 _made: list[tuple[SparkSession, str]] = []
@@ -35,6 +36,27 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def most_frequent(counts: DataFrame, item: str, n: str, keep: int, levels: int = 4096) -> DataFrame:
+    """At most ``keep`` rows of a stored table of counts: whole levels of count from the top down.
+
+    The driver sees a histogram of at most ``levels`` rows, not candidates of every task. Where the top level alone is too large,
+    a hashed part of it is taken.
+    """
+    level = F.least(F.col(n), F.lit(levels))
+    sizes = sorted(((r.level, r.size) for r in counts.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("size")).collect()), reverse=True)
+    cut, total = None, 0
+    for value, size in sizes:
+        if total + size > keep:
+            break
+        cut, total = value, total + size
+    if cut is not None:
+        return counts.filter(level >= cut)
+    if not sizes:
+        return counts
+    part = int((1 << 20) * 0.95 * keep / sizes[0][1])
+    return counts.filter((level >= sizes[0][0]) & (F.pmod(F.xxhash64(item), F.lit(1 << 20)) < part))
+
+
 def remove(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
@@ -51,8 +73,15 @@ def _clean() -> None:
             return
 
 
+#: Rows of an Arrow batch at most: whole texts go to Python, and memory goes with the batch.
+BATCH_ROWS = 2000
+
+
 def ship(spark: SparkSession) -> None:
-    """Send this package to the executors once per application, as they need not have it installed."""
+    """Send this package to the executors once per application, as they need not have it installed; keep batches of texts small."""
+    rows = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(rows)) <= BATCH_ROWS:
+        spark.conf.set(rows, str(BATCH_ROWS))
     app = spark.sparkContext.applicationId
     if app in _shipped:
         return
