@@ -29,6 +29,8 @@ MARK = "▁"
 #: Fixed values of the model format: piece types, and the bound of remembered runs.
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 REMEMBERED = 400_000
+#: Runs of up to so many characters merge by a scan for the least cost, longer ones with a heap.
+SCANNED = 48
 
 
 def _varint(b: bytes, i: int) -> tuple[int, int]:
@@ -136,6 +138,7 @@ class Codec:
         self.vocab = {p: i for i, (p, t) in enumerate(zip(m.pieces, m.types)) if t in (NORMAL, USER)}
         if USER in m.types or any(MARK in p.lstrip(MARK) for p in self.vocab):
             raise ValueError("pieces that cross a space mark, or user symbols, are not handled")
+        self.cost = {p: -m.scores[i] for p, i in self.vocab.items()}
         byte_ids = {p: i for i, (p, t) in enumerate(zip(m.pieces, m.types)) if t == BYTE}
         self.byte_id = [byte_ids.get(f"<0x{b:02X}>", m.unk) for b in range(256)]
         self.plain = [b"" if t == CONTROL else bytes([int(p[3:5], 16)]) if t == BYTE else (" ⁇ " if t == UNKNOWN else p.replace(MARK, " ")).encode() for p, t in zip(m.pieces, m.types)]
@@ -198,6 +201,8 @@ class Codec:
 
     def _merge(self, run: str) -> list[str]:
         """Merges the best-scored pair, leftmost first, until no pair is in the vocabulary."""
+        if len(run) <= SCANNED:
+            return self._merge_scanned(run)
         vocab, scores = self.vocab, self.model.scores
         part = list(run)
         n = len(part)
@@ -222,19 +227,42 @@ class Codec:
             offer(a, right[a])
         return [p for p in part if p]
 
+    def _merge_scanned(self, run: str) -> list[str]:
+        part, cost = list(run), self.cost
+        get, none = cost.get, float("inf")
+        pair = [get(a + b, none) for a, b in zip(part, part[1:])]
+        while pair:
+            least = min(pair)
+            if least == none:
+                break
+            i = pair.index(least)
+            joined = part[i] + part[i + 1]
+            part[i] = joined
+            del part[i + 1], pair[i]
+            if i:
+                pair[i - 1] = get(part[i - 1] + joined, none)
+            if i < len(pair):
+                pair[i] = get(joined + part[i + 1], none)
+        return part
+
     def run_ids(self, run: str) -> tuple[int, ...]:
         if (got := self.known.get(run)) is None:
-            ids: list[int] = []
-            for p in self._merge(run):
-                i = self.vocab.get(p)
-                ids += [i] if i is not None else [self.byte_id[b] for b in p.encode()] if self.model.byte_fallback else [self.model.unk]
-            got = tuple(ids)
+            got = tuple(self.piece_ids(self._merge(run)))
             if len(run) <= 64:
                 if len(self.known) >= REMEMBERED:
                     self.known.clear()
                 self.known[run] = got
         return got
 
+    def piece_ids(self, pieces: list[str]) -> list[int]:
+        ids = list(map(self.vocab.get, pieces))
+        if None in ids:
+            ids = []
+            for p in pieces:
+                i = self.vocab.get(p)
+                ids += [i] if i is not None else [self.byte_id[b] for b in p.encode()] if self.model.byte_fallback else [self.model.unk]
+        return ids
+
     def encode(self, text: str | None, ends: bool = True) -> list[int]:
         ids = [i for r in self.runs(self._quick(text or "")) for i in self.run_ids(r)]
         return [self.model.bos, *ids, self.model.eos] if ends else ids
@@ -258,7 +286,7 @@ class Codec:
         for r in self.runs(self._quick(text)):
             b = packed.get(r)
             if b is None:
-                ids = self.run_ids(r)
+                ids = self.piece_ids(self._merge(r))
                 b = struct.pack(f"<{len(ids)}I", *ids)
                 if len(r) <= 64:
                     if len(packed) >= REMEMBERED:
@@ -334,14 +362,17 @@ def piece_digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(key, blob)
-        for batch in batches:
-            n, ids, texts = [], [], []
-            for t in batch.column(1):
-                packed = c.encode_packed(t.as_py() or "")
-                n.append(len(packed) // 4)
-                ids.append(hashlib.sha256(packed).hexdigest())
-                texts.append(hashlib.sha256(c.decode(memoryview(packed).cast("I").tolist()).encode()).hexdigest())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(texts, pa.string())], names=["id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        try:
+            for batch in batches:
+                n, ids, texts = [], [], []
+                for t in batch.column(1):
+                    packed = c.encode_packed(t.as_py() or "")
+                    n.append(len(packed) // 4)
+                    ids.append(hashlib.sha256(packed).hexdigest())
+                    texts.append(hashlib.sha256(c.decode(memoryview(packed).cast("I").tolist()).encode()).hexdigest())
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(texts, pa.string())], names=["id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        finally:  # the worker lives on: what it remembers must not
+            c.packed.clear()
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.selectExpr(f"`{id_col}` as id", f"`{text_col}` as text")
