@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -28,8 +29,25 @@ def shared_dir(spark: SparkSession) -> str:
     return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/virtab-checkpoints").rstrip("/")
 
 
+_made: list[tuple[SparkSession, str]] = []
+
+
 def shared_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/virtab-{name}-{uuid.uuid4().hex}"
+    """A new path in the shared folder, swept when the driver ends."""
+    path = f"{shared_dir(spark)}/virtab-{name}-{uuid.uuid4().hex}"
+    _made.append((spark, path))
+    return path
+
+
+@atexit.register
+def _sweep() -> None:
+    while _made:
+        spark, path = _made.pop()
+        try:
+            target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+        except Exception:  # the session has ended: the folder's owner sweeps it
+            return
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
