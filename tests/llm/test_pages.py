@@ -112,6 +112,20 @@ def test_segmentation_is_the_likeliest_cut():
     assert m.words("cheapviagrapills") == ["cheap", "viagra", "pills"]
 
 
+def test_a_recurring_name_is_cut_like_a_rare_one(spark):
+    rare = [f"http://{n}.com/{i}" for i, n in enumerate(["cheapviagrapills", "thecasinos", "citylibrary", "green"])]
+    words = [f"http://the-{w}.org/s" for w in ("river", "house", "tree") for _ in range(40)]
+    names = [n for n in ("cheapviagrapills", "thecasinos", "citylibrary", "casinowin") for _ in range(30)]
+    for urls in (rare + words, [f"http://{n}.com/" for n in names] + words + rare):
+        df = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+        got = {(r.host, r.verdict) for r in uf.judge_urls(df).collect()}
+        assert {("cheapviagrapills.com", "block"), ("thecasinos.com", "block"), ("citylibrary.com", "allow"), ("green.com", "allow")} <= got
+    assert ("casinowin.com", "block") in got and len({h for h, _ in got}) == len(got)
+    m = uf.fit({"casinowin": 3, "thecasinos": 9, "casinos": 9, "the": 300, "river": 5, "s": 50})
+    assert not {"casinowin", "casinos", "thecasinos"} & set(m.logs) and {"the", "river"} <= set(m.logs)
+    assert m.words("casinowin") == ["casino", "win"]
+
+
 # archives ----------------------------------------------------------------------
 PAYLOADS = [(5, "u5", "x" * 5000 + "é"), (2, "u 2\n", "x" * 5000 + "é"), (9, None, ""), (3, "u3", None), (7, "u7", "\r\n\r\nWARC/1.1\r\n"), (8, "u8", "\r\n\r\nWARC/1.1\r\n"), (4, "u4", "a" * 777 * 2), (11, "u", "y")]
 
