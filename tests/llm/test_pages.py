@@ -112,6 +112,12 @@ def test_segmentation_is_the_likeliest_cut():
     assert m.words("cheapviagrapills") == ["cheap", "viagra", "pills"]
 
 
+def test_runs_of_any_length_are_cut(spark):
+    df = spark.createDataFrame([(k, f"http://a.com/{'casinopokerpills' * k}") for k in (16, 17, 300)], "page_id long, url string")
+    got = {r.page_id: r for r in uf.judge_urls(df).collect()}
+    assert {r.verdict for r in got.values()} == {"block"} and got[16].score < got[17].score < got[300].score
+
+
 def test_a_recurring_name_is_cut_like_a_rare_one(spark):
     rare = [f"http://{n}.com/{i}" for i, n in enumerate(["cheapviagrapills", "thecasinos", "citylibrary", "green"])]
     words = [f"http://the-{w}.org/s" for w in ("river", "house", "tree") for _ in range(40)]
