@@ -186,6 +186,15 @@ def test_no_labels_and_scripts(spark):
     assert not m.scripts["cyrillic"][m.langs.index("en")]
 
 
+def test_fit_rows_are_found_among_unlabelled_ones(spark):
+    rows = [(i, f"{'abcdefghij'[i % 10]}{'abcdefghij'[i // 10]}word", "xy"[i % 2]) for i in range(60)] + [(i, "other", None) for i in range(100, 3000)] + [(i, None, "x") for i in range(3000, 3100)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    m = li.fit(df, fit_rows=20)
+    assert len(m.words) == 20 and m.langs == ["x", "y"]
+    assert len(li.fit(df, fit_rows=100).words) == 60
+    assert li.fit(spark.createDataFrame([(None, "word", "x")] * 300, df.schema), fit_rows=20).langs == ["x"]
+
+
 def test_held_out_accuracy(spark):
     from conftest import SF
 

@@ -87,10 +87,15 @@ def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", lan
     ship(spark)
     usable = labelled.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
     # only so many of the lowest hashes that the wanted number is sure to be among them: what tasks send does not grow with the table
-    share = 3.0 * fit_rows / max(1, labelled.count())
-    low = usable if share >= 1 else usable.filter(F.xxhash64(id_col) < F.lit(int(-(1 << 63) + share * (1 << 64))))
-    ids = low.select(F.xxhash64(id_col).alias("h")).orderBy("h").limit(fit_rows)
-    bound = ids.agg(F.max("h")).first()[0]
+    rows = usable.count()
+    share = 3.0 * fit_rows / max(1, rows)
+    while True:
+        low = usable if share >= 1 else usable.filter(F.xxhash64(id_col) < F.lit(int(-(1 << 63) + share * (1 << 64))))
+        ids = low.select(F.xxhash64(id_col).alias("h")).orderBy("h").limit(fit_rows)
+        bound, found = ids.agg(F.max("h"), F.count(F.lit(1))).first()
+        if share >= 1 or found >= min(fit_rows, rows):
+            break
+        share *= 4  # ids that repeat may all lie higher
     if bound is None:
         return LanguageModel([], {}, np.zeros((1, 0)), {}, np.zeros((1, 0)), {}, switch)
 
