@@ -137,3 +137,15 @@ def test_sizes_of_wrappers_and_configuration():
 
     text = (Path(__file__).parents[1] / "examples" / "posts.yaml").read_text()
     assert len(text.splitlines()) <= 10
+
+
+def test_recall_is_judged_over_all_blobs(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    from virtab.operators import extra
+
+    n, rare = 200_600, 600
+    every = spark.range(n).select(F.col("id").alias("doc_id"), F.when(F.col("id") < n - rare, 1.0).otherwise(400.0).alias("score"), (F.col("id") >= n - rare).cast("long").alias("matches"))
+    monkeypatch.setattr(extra, "_paper_proxy", lambda spark, sf: (every.select("doc_id", "score"), every.select("doc_id", "matches")))
+    for r in extra.recall_over_seeds(spark, "").collect():
+        assert r.met == 1.0 and (r.mean_blobs == rare or r.correction == "certify" and rare <= r.mean_blobs <= n)

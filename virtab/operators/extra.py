@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..approx import selection
+from ..approx import sampling, selection
 from ..approx.aggregate import aggregate_over
 from ..exec.exact import Query, best_static, limit_query, run_exact
 from ..exec.ledger import MEMO_FETCH, Ledger
@@ -26,22 +25,40 @@ from .virtual import LIGHT_BLUE, SEED, _paper_proxy, _per_row
 
 @query()
 def recall_over_seeds(spark: SparkSession, sf: str) -> DataFrame:
-    """Share of seeded draws whose certified cutoff holds 75 percent of matching rows, by correction. Draws are made from the blobs' scores and counts."""
+    """Share of seeded draws whose certified cutoff holds 75 percent of matching rows, by correction.
+
+    Draws and their judgement run over all blobs, the seed being a column; the drawn triples and a count per cutoff reach the driver.
+    """
     base, matches = _paper_proxy(spark, sf)
-    rows = base.join(matches, "doc_id").select("score", "matches").orderBy("score", "matches").limit(200_000).toPandas().to_numpy(float)
-    score, hit = rows.T
-    weight = 0.1 / len(score) + 0.9 * np.sqrt(score) / np.sqrt(score).sum()
+    path = shared_path(spark, "scores")
+    base.join(matches, "doc_id").select("doc_id", F.col("score").cast("double").alias("score"), F.col("matches").cast("double").alias("matches")).write.parquet(path)
+    rows = spark.read.parquet(path)
+    whole = rows.agg(F.count(F.lit(1)).alias("blobs"), F.sum(F.sqrt("score")).alias("roots"), F.sum("matches").alias("hits")).first()
+    weight = sampling.mixed_weight(F.col("score"), whole.roots or 0.0, whole.blobs, 0.5)
+    unit = F.shiftrightunsigned(F.xxhash64("doc_id", "seed"), 11) / F.lit(float(1 << 53))
+    seeds = rows.withColumn("seed", F.explode(F.sequence(F.lit(0), F.lit(39)))).withColumn("unit", unit)
+    cuts = {}
+    for n in (100, 300):
+        pi = F.least(F.lit(1.0), n * weight)
+        drawn = seeds.withColumn("pi", pi).filter("unit < pi").select("seed", "score", "matches", "pi").toPandas()
+        for seed in range(40):
+            sample = drawn.loc[drawn["seed"] == seed, ["score", "matches", "pi"]].to_numpy(float)
+            for c in selection.CORRECTIONS:
+                cuts[n, c, seed] = selection.choose_cutoff(sample, 0.75, 0.95, c)[0]
+    # each blob falls between two neighbouring cutoffs: sums from the top down give what lies at or above each
+    steps = sorted(set(cuts.values()))
+    level = F.size(F.filter(F.array(*map(F.lit, steps)), lambda x: x <= F.col("score")))
+    at = {r.level: r for r in rows.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("blobs"), F.sum("matches").alias("hits")).collect()}
+    above, blobs, hits = {}, 0, 0.0
+    for i in range(len(steps), 0, -1):
+        if i in at:
+            blobs, hits = blobs + at[i].blobs, hits + at[i].hits
+        above[steps[i - 1]] = (blobs, hits)
     out = []
     for n in (100, 300):
         for c in selection.CORRECTIONS:
-            met, size = 0, 0
-            for seed in range(40):
-                pi = np.minimum(1.0, n * weight)
-                at = np.random.default_rng(seed).uniform(size=len(score)) < pi
-                cut, _ = selection.choose_cutoff(np.stack([score, hit, pi], axis=1)[at], 0.75, 0.95, c)
-                met += int(hit[score >= cut].sum() >= 0.75 * hit.sum())
-                size += int((score >= cut).sum())
-            out.append((n, c, float(met) / 40, float(size) / 40))
+            got = [above[cuts[n, c, seed]] for seed in range(40)]
+            out.append((n, c, sum(h >= 0.75 * whole.hits for _, h in got) / 40, sum(b for b, _ in got) / 40))
     return spark.createDataFrame(out, "drawn int, correction string, met double, mean_blobs double")
 
 
