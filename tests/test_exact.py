@@ -166,3 +166,12 @@ def test_calibration_is_monotone(spark):
     steps = adaptive.calibrated(df, "s", "hit")
     assert [p for _, p in steps] == sorted(p for _, p in steps)
     assert df.select(adaptive.step_column(F.col("s"), steps).alias("p")).distinct().count() == len(steps)
+
+
+def test_both_memo_runs_cover_all_frames(spark):
+    from virtab.operators.virtual import _memo_runs
+
+    first, second = _memo_runs(spark, TINY)
+    s = wl.street(spark, TINY)
+    assert first.calls("detect") == s.bases["frames"].rows.count() and first.calls("colour") == wl.objects(spark, TINY).count()
+    assert second.calls() == 0 and {r[1] for r in second.rows} == {r[1] for r in first.rows}
