@@ -70,6 +70,27 @@ def test_drop_and_cut(spark):
     assert dc.cut_spans("One, two three. Four!".encode(), [1], [3]) == b"One, . Four!"
 
 
+@pytest.mark.parametrize("block", [60, 200])
+def test_several_blocks_judge_each_row_on_its_own(spark, block):
+    docs, items = case(5)
+    texts = [t for _, t in docs]
+    want = brute(list(enumerate(texts)), items)
+    kind = "doc_id long, text string, n_words int"
+    df = spark.createDataFrame([(None if k % 3 == 0 else k % 4, t, 5) for k, t in enumerate(texts)], kind).repartition(3)
+    bench = spark.createDataFrame(items, "item_id long, text string").repartition(2)
+    got = dc.verdicts(dc.contaminated_spans(df, bench, block_bytes=block, shard_words=50)).collect()
+    row = lambda k: (k is None, k or 0)
+    assert sorted((*row(r.doc_id), r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) for r in got) == sorted((*row(None if k % 3 == 0 else k % 4), *want[k]) for k in want)
+    kept = dc.drop_contaminated(df, bench, block_bytes=block)
+    assert kept.columns == df.columns and sorted(map(str, (r.text for r in kept.collect()))) == sorted(str(texts[k]) for k in want if not want[k][4])
+
+
+def test_more_than_64_blocks(spark):
+    df = spark.createDataFrame([(1, "w1 x"), (1, "y")], "doc_id long, text string")
+    bench = spark.createDataFrame([(k, f"w{k}") for k in range(40)], "item_id long, text string")
+    assert [r.text for r in dc.drop_contaminated(df, bench, block_bytes=1).collect()] == ["y"]
+
+
 def test_spans_are_merged(spark):
     df = spark.createDataFrame([(1, "a b c d e x a b")], "doc_id long, text string")
     bench = spark.createDataFrame([(1, "a b c"), (2, "b c d e"), (3, "A B")], "item_id long, text string")

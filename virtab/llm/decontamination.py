@@ -4,12 +4,13 @@ A task reads documents until a shard is full (``shard_words``), turns words into
 have in the benchmark's vocabulary, and indexes the runs of known words; a run shorter than the
 shortest test phrase cannot hold one and is left out. All distinct windows of the benchmark are then
 searched backwards at once, their occurrences located by sampled suffix positions, and the spans
-merged per document. Nothing shuffles. The benchmark comes in blocks of at most ``block_bytes`` of
-text; with more than one block, spans of the blocks are merged by document id.
+merged per document. Nothing shuffles. The benchmark comes in blocks of about ``block_bytes`` of
+text; with more than one block, rows are numbered and stored once, each block is searched in a pass
+of its own, and the blocks' spans are merged by row number.
 
 Defined results: null, empty and wordless texts have no words and are clean; wordless or null items
-have no windows; item ids that repeat count once; with one block, rows that repeat an id are judged
-each on its own (with several blocks ids must be distinct); extra columns are not looked at.
+have no windows; item ids that repeat count once; rows that repeat an id, or have none, are judged
+each on its own; extra columns are not looked at.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .fm_index import FMIndex
-from .store import ship
+from .store import materialise, new_path, ship
 
 #: Bytes that are no part of a word ([\x00-\x2F\x3A-\x60\x7B-\x7F] after lower-casing A-Z) become spaces.
 WORDS = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
@@ -107,14 +108,12 @@ class Shard:
         return out
 
 
-def _blocks(bench: DataFrame, item_col: str, text_col: str, block_bytes: int) -> list[list[tuple[str, bytes]]]:
-    """The benchmark's texts in blocks of bounded size, read to the driver one at a time."""
+def _blocks(bench: DataFrame, item_col: str, text_col: str, block_bytes: int) -> tuple[int, Iterator[list[tuple[str, bytes]]]]:
+    """How many blocks of about block_bytes the benchmark's texts make, and the blocks, read to the driver one at a time."""
     size = bench.agg(F.coalesce(F.sum(F.octet_length(F.col(text_col))), F.lit(0)).alias("b")).first()["b"]
     n = -(-max(size, 1) // block_bytes)
-    if n > 64:
-        raise ValueError("a benchmark of over 64 blocks is corpus-sized: raise block_bytes, or join by shingles")
     rows = bench.select(F.col(item_col).cast("string").alias("i"), F.col(text_col).cast("binary").alias("t")).filter("i is not null and t is not null")
-    return [[(r.i, bytes(r.t)) for r in rows.filter(F.pmod(F.xxhash64("i"), F.lit(n)) == k).collect()] for k in range(n)]
+    return n, ([(r.i, bytes(r.t)) for r in rows.filter(F.pmod(F.xxhash64("i"), F.lit(n)) == k).collect()] for k in range(n))
 
 
 def _spans(docs: DataFrame, items: list[tuple[str, bytes]], width: int, shard_words: int, within: str | None = None) -> DataFrame:
@@ -156,11 +155,8 @@ def _spans(docs: DataFrame, items: list[tuple[str, bytes]], width: int, shard_wo
     return docs.mapInArrow(run, f"{kinds}, n_words long, starts array<int>, ends array<int>, items array<string>")
 
 
-def _merge_blocks(spans: list[DataFrame], key: str) -> DataFrame:
-    """Joins the spans that several blocks found in a document."""
-    every = spans[0]
-    for s in spans[1:]:
-        every = every.unionAll(s)
+def _merge_blocks(every: DataFrame, key: str) -> DataFrame:
+    """Joins the spans that several blocks found in the row of a number."""
     pairs = F.array_sort(F.flatten(F.collect_list(F.arrays_zip("starts", "ends"))))
     merged = F.aggregate(
         F.col("spans"), F.expr("cast(array() as array<struct<starts:int,ends:int>>)"),
@@ -171,12 +167,26 @@ def _merge_blocks(spans: list[DataFrame], key: str) -> DataFrame:
     return one.withColumn("spans", merged).select(key, "n_words", F.col("spans.starts").alias("starts"), F.col("spans.ends").alias("ends"), "items")
 
 
+def _search_blocks(rows: DataFrame, blocks: Iterator[list[tuple[str, bytes]]], width: int, shard_words: int) -> DataFrame:
+    """(row_no, n_words, starts, ends, items) of stored, numbered rows (row_no, text_bytes). A block is let go before the next is read."""
+    spark, folder = rows.sparkSession, new_path(rows.sparkSession, "block-spans")
+    for k, items in enumerate(blocks):
+        found = _spans(rows, items, width, shard_words)
+        # the first block's rows tell the sizes of all, the others' only what they found
+        (found if k == 0 else found.filter(F.size("starts") > 0)).write.mode("append").parquet(folder)
+    return _merge_blocks(spark.read.schema(found.schema).parquet(folder), "row_no")
+
+
 def contaminated_spans(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = 13, shard_words: int = 2_000_000, block_bytes: int = 32 << 20) -> DataFrame:
     """Per document: id, n_words, word spans to remove (starts, ends) and the items found."""
     ship(docs.sparkSession)
     rows = docs.select(F.col(id_col), F.col(text_col).cast("binary").alias("text_bytes"))
-    parts = [_spans(rows, b, width, shard_words) for b in _blocks(bench, item_col, item_text, block_bytes)]
-    return parts[0] if len(parts) == 1 else _merge_blocks(parts, id_col)
+    n, blocks = _blocks(bench, item_col, item_text, block_bytes)
+    if n == 1:
+        return _spans(rows, next(blocks), width, shard_words)
+    rows = materialise(rows.withColumn("row_no", F.monotonically_increasing_id()), "numbered")
+    found = _search_blocks(rows.select("row_no", "text_bytes"), blocks, width, shard_words)
+    return rows.select("row_no", id_col).join(found, "row_no").drop("row_no")
 
 
 def verdicts(spans: DataFrame) -> DataFrame:
@@ -187,14 +197,17 @@ def verdicts(spans: DataFrame) -> DataFrame:
 
 
 def drop_contaminated(docs: DataFrame, bench: DataFrame, text_col: str = "text", **options) -> DataFrame:
-    """The clean rows with all their columns, in one pass (one block) over the documents."""
+    """The clean rows with all their columns, in one pass over the documents for each block of the benchmark."""
     ship(docs.sparkSession)
-    blocks = _blocks(bench, options.get("item_col", "item_id"), options.get("item_text", "text"), options.get("block_bytes", 32 << 20))
-    if len(blocks) > 1:
-        raise ValueError("several blocks: use contaminated_spans and join by id")
+    n, blocks = _blocks(bench, options.get("item_col", "item_id"), options.get("item_text", "text"), options.get("block_bytes", 32 << 20))
+    width, shard_words = options.get("width", 13), options.get("shard_words", 2_000_000)
     rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"))
-    spans = _spans(rows, blocks[0], options.get("width", 13), options.get("shard_words", 2_000_000), text_col)
-    return verdicts(spans).filter("not contaminated").select("row.*")
+    if n == 1:
+        return verdicts(_spans(rows, next(blocks), width, shard_words, text_col)).filter("not contaminated").select("row.*")
+    rows = materialise(rows.withColumn("row_no", F.monotonically_increasing_id()), "numbered")
+    texts = rows.select("row_no", F.col("row").getField(text_col).cast("binary").alias("text_bytes"))
+    gone = verdicts(_search_blocks(texts, blocks, width, shard_words)).filter("contaminated").select("row_no")
+    return rows.join(gone, "row_no", "left_anti").select("row.*")
 
 
 def cut_spans(text: bytes, starts: list[int], ends: list[int]) -> bytes:
