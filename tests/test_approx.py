@@ -220,3 +220,23 @@ def test_control_variate_narrows():
     m = es.Moments(300, z.sum(), 300, (z * z).sum(), 300, z.sum(), 1, 30, s.sum(), (s * s).sum(), (z * s).sum(), s.sum())
     total, err = es.control_variate(m, 5.0, 10_000)
     assert err < 0.2 * m.spread("sum", 10_000) and abs(total / 10_000 - 15) < 0.5
+
+
+def test_nearest_in_blocks_and_every_50th(spark):
+    from virtab.operators.registry import QUERIES
+    from virtab.proxy.index import nearest
+
+    rows = spark.read.parquet(f"{TINY}/embeddings.parquet").select("vec_id", "embedding")
+    m = {r.vec_id: np.array(r.embedding, float) for r in rows.collect()}
+
+    def brute(q):
+        return [v for _, v in sorted((float(((m[q] - m[v]) ** 2).sum()), v) for v in m if v != q)[:3]]
+
+    few = rows.filter("vec_id < 30")
+    got = {}
+    for r in nearest(few, rows, "vec_id", "embedding", 3, most_queries=7).orderBy("query", "rank").collect():
+        got.setdefault(r["query"], []).append(r.neighbour)
+    assert got == {q: brute(q) for q in m if q < 30}
+    found = QUERIES["vector_nearest_every_50th"](spark, TINY).collect()
+    assert {r["query"] for r in found} == {q for q in m if q % 50 == 0} and len(found) == 5 * len({r["query"] for r in found})
+    assert all(r.neighbour == brute(r["query"])[r["rank"] - 1] for r in found if r["rank"] <= 3)

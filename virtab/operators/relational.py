@@ -438,6 +438,16 @@ def vector_nearest(spark: SparkSession, sf: str) -> DataFrame:
     return found.select("query", "neighbour", F.col("rank").cast("long").alias("rank"), F.round("distance", 6).alias("distance"))
 
 
+@query()
+def vector_nearest_every_50th(spark: SparkSession, sf: str) -> DataFrame:
+    """The five nearest of every vector whose id is divisible by 50."""
+    from ..proxy.index import nearest
+
+    v = table(spark, sf, "embeddings")
+    found = nearest(v.filter("vec_id % 50 = 0"), v, "vec_id", "embedding", 5)
+    return found.select("query", "neighbour", F.col("rank").cast("long").alias("rank"), F.round("distance", 6).alias("distance"))
+
+
 # samples ---------------------------------------------------------------------
 @query("select count(*) as n, sum(o_orderkey)::bigint as keys from orders where ('0x' || substr(md5('7:' || o_orderkey), 1, 8))::bigint / 4294967296.0 < 0.1")
 def sample_threshold(spark: SparkSession, sf: str) -> DataFrame:

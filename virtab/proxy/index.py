@@ -61,19 +61,23 @@ def squared_distance(a: Column, b: Column) -> Column:
 
 
 def nearest(queries: DataFrame, vectors: DataFrame, key: str, column: str, k: int, most_queries: int = 100_000) -> DataFrame:
-    """(query, neighbour, rank, distance) of a stated, bounded set of queries, which is broadcast, against all vectors.
+    """(query, neighbour, rank, distance) of the queries against all vectors.
 
-    Each task keeps its k best for a query before anything shuffles.
+    Queries are broadcast in blocks of about ``most_queries``, dealt by the hash of the key; each task keeps its k best for a
+    query before anything shuffles.
     """
     from pyspark.sql import Window
 
-    n = queries.limit(most_queries + 1).count()
-    if n > most_queries:
-        raise ValueError("the query set is too large to broadcast: pass it in blocks")
-    q = queries.select(F.col(key).alias("query"), F.col(column).alias("__q"))
-    pairs = vectors.join(F.broadcast(q), F.col(key) != F.col("query")).select("query", F.col(key).alias("neighbour"), squared_distance(F.col(column), F.col("__q")).alias("distance"))
+    blocks = max(1, -(-queries.count() // most_queries))
     w = Window.partitionBy("query").orderBy("distance", "neighbour")
-    return pairs.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)  # the rank limit runs before the shuffle too
+    out = None
+    for i in range(blocks):
+        part = queries if blocks == 1 else queries.filter(F.pmod(F.xxhash64(key), F.lit(blocks)) == i)
+        q = part.select(F.col(key).alias("query"), F.col(column).alias("__q"))
+        pairs = vectors.join(F.broadcast(q), F.col(key) != F.col("query")).select("query", F.col(key).alias("neighbour"), squared_distance(F.col(column), F.col("__q")).alias("distance"))
+        found = pairs.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)  # the rank limit runs before the shuffle too
+        out = found if out is None else out.unionAll(found)
+    return out
 
 
 class Proxy:
