@@ -1,5 +1,6 @@
 import hashlib
 import random
+import struct
 
 import pytest
 from pyspark.sql import functions as F
@@ -32,7 +33,7 @@ def codec():
 def test_encoding_and_decoding_equal_the_library(codec, library):
     for t in texts():
         want = library.encode(t, add_bos=True, add_eos=True)
-        assert codec.encode(t) == want == memoryview(codec.encode_packed(t)).cast("I").tolist()
+        assert codec.encode(t) == want == codec.encode_aligned(t)[0].tolist()
         assert codec.decode(want) == library.decode(want)
 
 
@@ -43,9 +44,54 @@ def test_decoding_any_ids(codec, library):
         assert codec.decode(ids) == library.decode(ids), ids
 
 
+def library_spans(library, text):
+    """Digest of the byte spans by the library's own offsets."""
+    return hashlib.sha256(b"".join(struct.pack("<QQ", b, e) for _, b, e in sp_pb(library, text))).hexdigest()
+
+
+def sp_pb(library, text):
+    """(id, begin, end) of each piece, in bytes; the library gives all byte pieces of a character but the last an empty span."""
+    out, held = [], []
+    for p in library.encode(text, return_type="proto").pieces:
+        if library.is_byte(p.id) and p.begin == p.end:
+            held.append(p.id)
+            continue
+        out += [(i, p.begin, p.end) for i in held] + [(p.id, p.begin, p.end)]
+        held = []
+    assert not held
+    return out
+
+
+def test_spans_equal_the_library(codec, library):
+    for t in texts(200, 5):
+        assert codec.encode_spans(t) == sp_pb(library, t), t
+
+
+@pytest.mark.parametrize("squeeze", [False, True])
+def test_mapped_texts_go_through_the_query(spark, squeeze, tmp_path):
+    """The same pieces under a compiled character map: fields that follow in a model file are merged into the earlier ones."""
+    blob = sps.model_blob() + spm.SentencePieceNormalizer(rule_name="nmt_nfkc").serialized_model_proto() + bytes([0x1A, 2, 0x20, squeeze])
+    library = spm.SentencePieceProcessor(model_proto=blob)
+    assert sps.read_model(blob).charmap and sps.read_model(blob).squeeze_spaces == squeeze
+    path = tmp_path / "mapped.model"
+    path.write_bytes(blob)
+    rows = list(enumerate([*texts(150, 6), "ｶﾞﾊﾟ ﬁne Ⅷ  x", "ＡＢＣ①　é ㍿", "a\u0301  𝄞", None]))
+    got = {r.doc_id: r for r in sps.piece_digests(spark.createDataFrame(rows, "doc_id long, text string"), model_path=str(path)).collect()}
+    for i, t in rows:
+        ids = library.encode(t or "", add_bos=True, add_eos=True)
+        assert got[i].ids_sha256 == hashlib.sha256(struct.pack(f"<{len(ids)}I", *ids)).hexdigest(), t
+        assert got[i].decoded_sha256 == hashlib.sha256(library.decode(ids).encode()).hexdigest()
+    codec = sps.Codec(blob)
+    for _, t in rows:
+        spans = codec.encode_spans(t)
+        assert [i for i, _, _ in spans] == library.encode(t or "")
+        for (i, b, e), (j, lb, le) in zip(spans, sp_pb(library, t or "")):
+            assert i == j and b == lb, (t, spans)
+
+
 def test_scan_and_heap_merge_alike(codec):
     for t in texts(200, 3):
-        for run in codec.runs(codec._quick(t)):
+        for run in codec.runs(codec.normalise(t)[0]):
             scanned = codec._merge_scanned(run)
             old, sps.SCANNED = sps.SCANNED, 0
             try:
@@ -76,7 +122,7 @@ def test_compiled_character_map_normalises_like_the_library():
     for t in ["ｶﾞﾊﾟ ﬁne Ⅷ  x", " a  b ", "ＡＢＣ①　é", "é​\x01z", "", "㍿ｱ", "a\u0301"]:
         s, at = c.normalise(t)
         assert s == n.normalize(t)
-        assert len(at) == len(s) + 1 and at == sorted(at) and at[-1] <= len(t.encode())
+        assert len(at) == len(s) + 1 and at.tolist() == sorted(at) and at[-1] <= len(t.encode())
 
 
 def test_piece_digests_and_spans_frames(spark, library):
@@ -87,7 +133,7 @@ def test_piece_digests_and_spans_frames(spark, library):
     for i, t in rows:
         ids = library.encode(t or "", add_bos=True, add_eos=True)
         packed = b"".join(x.to_bytes(4, "little") for x in ids)
-        want.append((i, len(ids), hashlib.sha256(packed).hexdigest(), hashlib.sha256(library.decode(ids).encode()).hexdigest()))
+        want.append((i, len(ids), hashlib.sha256(packed).hexdigest(), hashlib.sha256(library.decode(ids).encode()).hexdigest(), library_spans(library, t or "")))
     assert got == sorted(want)
     assert sps.piece_digests(df.limit(0)).count() == 0
     assert {r.doc_id: len(r.ids) for r in sps.piece_spans(df).collect()}[900] == 0

@@ -4,7 +4,8 @@ The model file is read field by field from its protobuf wire form. Normalisation
 longest prefix that the compiled character map knows (a double-array trie followed by its
 replacement strings) and notes, for every normalised character, the original byte it starts at.
 Pairs then merge by score, leftmost first; characters outside the vocabulary become byte pieces.
-A piece's span is read off the alignment. Pieces never hold the space mark after another
+A piece's span is read off the alignment: ids and spans come from the same pass. Where the map is empty
+and spaces stay, every prefix stands for itself and the alignment is that of the characters. Pieces never hold the space mark after another
 character in such models, so each run "space marks, then other characters" is encoded on its own
 and remembered in a table of bounded size. Decoding joins the pieces' bytes.
 
@@ -17,9 +18,13 @@ from __future__ import annotations
 import hashlib
 import heapq
 import struct
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import repeat
+from operator import add
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
@@ -124,8 +129,8 @@ def read_model(blob: bytes) -> Model:
             m.unk, m.bos, m.eos = spec.get(40, 0), spec.get(41, 1), spec.get(42, 2)
         elif tag == 3:
             spec = dict(_fields(value))
-            m.charmap = spec.get(2, b"")
-            m.dummy_prefix, m.squeeze_spaces, m.escape_spaces = (bool(spec.get(k, 1)) for k in (3, 4, 5))
+            m.charmap = spec.get(2, m.charmap)  # a field that comes twice is merged
+            m.dummy_prefix, m.squeeze_spaces, m.escape_spaces = (bool(spec.get(k, was)) for k, was in ((3, m.dummy_prefix), (4, m.squeeze_spaces), (5, m.escape_spaces)))
     return m
 
 
@@ -143,13 +148,30 @@ class Codec:
         self.byte_id = [byte_ids.get(f"<0x{b:02X}>", m.unk) for b in range(256)]
         self.plain = [b"" if t == CONTROL else bytes([int(p[3:5], 16)]) if t == BYTE else (" ⁇ " if t == UNKNOWN else p.replace(MARK, " ")).encode() for p, t in zip(m.pieces, m.types)]
         self.is_byte = [t == BYTE for t in m.types]
-        self.known: dict[str, tuple[int, ...]] = {}
         self.packed: dict[str, bytes] = {}
 
     # normalisation ---------------------------------------------------------
-    def normalise(self, text: str) -> tuple[str, list[int]]:
+    def normalise(self, text: str) -> tuple[str, np.ndarray]:
         """Normalised text, and for each of its characters (and its end) the original byte offset."""
         m, raw = self.model, text.encode("utf-8", "replace")
+        if not self.map.units and not m.squeeze_spaces:
+            s, at = self._unmapped(raw)
+        else:
+            s, at = self._mapped(raw)
+        if m.dummy_prefix and s:
+            s, at = " " + s, np.concatenate([at[:1], at])
+        return (s.replace(" ", MARK) if m.escape_spaces else s), at
+
+    @staticmethod
+    def _unmapped(raw: bytes) -> tuple[str, np.ndarray]:
+        """Where no prefix of any text is in the map, each character stands for itself and starts at its first byte."""
+        s = raw.decode()
+        if len(s) == len(raw):
+            return s, np.arange(len(raw) + 1)
+        return s, np.append(np.flatnonzero((np.frombuffer(raw, np.uint8) & 0xC0) != 0x80), len(raw))
+
+    def _mapped(self, raw: bytes) -> tuple[str, np.ndarray]:
+        squeeze = self.model.squeeze_spaces
         out, at, i = [], [], 0
         while i < len(raw):
             hit = self.map.longest(raw, i)
@@ -160,27 +182,16 @@ class Codec:
                 n = 1 if b < 0x80 else 2 if b < 0xE0 else 3 if b < 0xF0 else 4
                 put = raw[i : i + n].decode()
             for c in put:
-                if m.squeeze_spaces and c == " " and (not out or out[-1] == " "):
+                if squeeze and c == " " and (not out or out[-1] == " "):
                     continue
                 out.append(c)
                 at.append(i)
             i += n
         end = len(raw)
-        while m.squeeze_spaces and out and out[-1] == " ":
+        while squeeze and out and out[-1] == " ":
             out.pop()
             end = at.pop()
-        if m.dummy_prefix and out:
-            out.insert(0, " ")
-            at.insert(0, at[0])
-        s = "".join(out)
-        return (s.replace(" ", MARK) if m.escape_spaces else s), [*at, end]
-
-    def _quick(self, text: str) -> str:
-        """The normalised text alone, where the map is empty and spaces stay."""
-        m = self.model
-        if self.map.units or m.squeeze_spaces or not m.escape_spaces:
-            return self.normalise(text)[0]
-        return (MARK if m.dummy_prefix and text else "") + text.replace(" ", MARK)
+        return "".join(out), np.array([*at, end], np.int64)
 
     # encoding --------------------------------------------------------------
     @staticmethod
@@ -230,71 +241,65 @@ class Codec:
     def _merge_scanned(self, run: str) -> list[str]:
         part, cost = list(run), self.cost
         get, none = cost.get, float("inf")
-        pair = [get(a + b, none) for a, b in zip(part, part[1:])]
+        pair = list(map(get, map(add, part, part[1:]), repeat(none)))
         while pair:
             least = min(pair)
             if least == none:
                 break
             i = pair.index(least)
-            joined = part[i] + part[i + 1]
+            joined = part[i] + part.pop(i + 1)
             part[i] = joined
-            del part[i + 1], pair[i]
+            del pair[i]
             if i:
                 pair[i - 1] = get(part[i - 1] + joined, none)
             if i < len(pair):
                 pair[i] = get(joined + part[i + 1], none)
         return part
 
-    def run_ids(self, run: str) -> tuple[int, ...]:
-        if (got := self.known.get(run)) is None:
-            got = tuple(self.piece_ids(self._merge(run)))
-            if len(run) <= 64:
-                if len(self.known) >= REMEMBERED:
-                    self.known.clear()
-                self.known[run] = got
-        return got
-
-    def piece_ids(self, pieces: list[str]) -> list[int]:
-        ids = list(map(self.vocab.get, pieces))
+    def _run(self, run: str) -> bytes:
+        """Pairs (id, step) of a run: how many of its characters each id moves on. Byte pieces of one character move with the last of them."""
+        pieces = self._merge(run)
+        ids, steps = list(map(self.vocab.get, pieces)), list(map(len, pieces))
         if None in ids:
-            ids = []
+            ids, steps = [], []
             for p in pieces:
                 i = self.vocab.get(p)
-                ids += [i] if i is not None else [self.byte_id[b] for b in p.encode()] if self.model.byte_fallback else [self.model.unk]
-        return ids
+                if i is not None:
+                    ids.append(i)
+                    steps.append(len(p))
+                else:  # one character outside the vocabulary
+                    own = [self.byte_id[b] for b in p.encode()] if self.model.byte_fallback else [self.model.unk]
+                    ids += own
+                    steps += [0] * (len(own) - 1) + [1]
+        flat = array("I", ids + steps)
+        flat[::2], flat[1::2] = array("I", ids), array("I", steps)
+        got = flat.tobytes()
+        if len(run) <= 64:
+            if len(self.packed) >= REMEMBERED:
+                self.packed.clear()
+            self.packed[run] = got
+        return got
+
+    def encode_aligned(self, text: str | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """All ids with begin and end as little-endian unsigned 32-bit integers, and the byte spans of those between them."""
+        s, at = self.normalise(text or "")
+        known, run = self.packed.get, self._run
+        pairs = np.frombuffer(b"".join([known(r) or run(r) for r in self.runs(s)]), "<u4")
+        ids = np.empty(len(pairs) // 2 + 2, "<u4")
+        ids[0], ids[1:-1], ids[-1] = self.model.bos, pairs[::2], self.model.eos
+        steps = pairs[1::2].astype(np.int64)
+        last = np.cumsum(steps)
+        first = last - steps
+        return ids, at[first], at[np.maximum(last, first + 1)]
 
     def encode(self, text: str | None, ends: bool = True) -> list[int]:
-        ids = [i for r in self.runs(self._quick(text or "")) for i in self.run_ids(r)]
-        return [self.model.bos, *ids, self.model.eos] if ends else ids
+        ids = self.encode_aligned(text)[0].tolist()
+        return ids if ends else ids[1:-1]
 
     def encode_spans(self, text: str | None) -> list[tuple[int, int, int]]:
         """(id, start, end) per piece: bytes of the original text; byte pieces of one character share its span."""
-        s, at = self.normalise(text or "")
-        out, i = [], 0
-        for run in self.runs(s):
-            for p in self._merge(run):
-                span = (at[i], at[i + len(p)])
-                k = self.vocab.get(p)
-                out += [(k, *span)] if k is not None else [(self.byte_id[b], *span) for b in p.encode()] if self.model.byte_fallback else [(self.model.unk, *span)]
-                i += len(p)
-        return out
-
-    def encode_packed(self, text: str) -> bytes:
-        """All ids with begin and end, as little-endian unsigned 32-bit integers."""
-        packed, m = self.packed, self.model
-        out = [struct.pack("<I", m.bos)]
-        for r in self.runs(self._quick(text)):
-            b = packed.get(r)
-            if b is None:
-                ids = self.piece_ids(self._merge(r))
-                b = struct.pack(f"<{len(ids)}I", *ids)
-                if len(r) <= 64:
-                    if len(packed) >= REMEMBERED:
-                        packed.clear()
-                    packed[r] = b
-            out.append(b)
-        out.append(struct.pack("<I", m.eos))
-        return b"".join(out)
+        ids, starts, ends = self.encode_aligned(text)
+        return list(zip(ids[1:-1].tolist(), starts.tolist(), ends.tolist()))
 
     # decoding --------------------------------------------------------------
     def decode(self, ids: list[int]) -> str:
@@ -352,31 +357,38 @@ def model_blob(path: str | None = None) -> bytes:
         return f.read()
 
 
+def spans_digest(starts: np.ndarray, ends: np.ndarray) -> str:
+    """Lowercase hex SHA-256 of start, end, start, end ... as little-endian unsigned 64-bit integers."""
+    return hashlib.sha256(np.stack([starts, ends], axis=1).astype("<u8").tobytes()).hexdigest()
+
+
 def piece_digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None) -> DataFrame:
-    """Per document: n_tokens, ids_sha256, decoded_sha256. The model (under 1 MB) travels with the task."""
+    """Per document: n_tokens, ids_sha256, decoded_sha256, spans_sha256 (of the byte spans of all pieces). The model (under 1 MB) travels with the task."""
     ship(docs.sparkSession)
     blob = model_blob(model_path)
     if len(blob) > 16 << 20:
         raise ValueError("model files over 16 MB are not sent with tasks")
     key = hashlib.sha256(blob).hexdigest()
+    names = ["id", "n_tokens", "ids_sha256", "decoded_sha256", "spans_sha256"]
 
     def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(key, blob)
         try:
             for batch in batches:
-                n, ids, texts = [], [], []
+                n, found = [], [[], [], []]
                 for t in batch.column(1):
-                    packed = c.encode_packed(t.as_py() or "")
-                    n.append(len(packed) // 4)
-                    ids.append(hashlib.sha256(packed).hexdigest())
-                    texts.append(hashlib.sha256(c.decode(memoryview(packed).cast("I").tolist()).encode()).hexdigest())
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(texts, pa.string())], names=["id", "n_tokens", "ids_sha256", "decoded_sha256"])
+                    pieces, starts, ends = c.encode_aligned(t.as_py())
+                    n.append(len(pieces))
+                    decoded = c.decode(pieces.tolist())
+                    for out, d in zip(found, (hashlib.sha256(pieces).hexdigest(), hashlib.sha256(decoded.encode()).hexdigest(), spans_digest(starts, ends))):
+                        out.append(d)
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), *(pa.array(x, pa.string()) for x in found)], names=names)
         finally:  # the worker lives on: what it remembers must not
             c.packed.clear()
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.selectExpr(f"`{id_col}` as id", f"`{text_col}` as text")
-    return rows.mapInArrow(digest, f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(digest, f"id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string, spans_sha256 string").withColumnRenamed("id", id_col)
 
 
 def piece_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None) -> DataFrame:
@@ -388,12 +400,15 @@ def piece_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = codec(key, blob)
         for batch in batches:
-            got = [list(zip(*c.encode_spans(t.as_py()))) or [(), (), ()] for t in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([list(g[k]) for g in got], pa.list_(pa.int32())) for k in range(3))], names=["id", "ids", "starts", "ends"])
+            got = []
+            for t in batch.column(1):
+                pieces, starts, ends = c.encode_aligned(t.as_py())
+                got.append((pieces[1:-1], starts, ends))
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array([g[k] for g in got], pa.list_(pa.int64())) for k in range(3))], names=["id", "ids", "starts", "ends"])
 
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.selectExpr(f"`{id_col}` as id", f"`{text_col}` as text")
-    return rows.mapInArrow(spans, f"id {kind}, ids array<int>, starts array<int>, ends array<int>").withColumnRenamed("id", id_col)
+    return rows.mapInArrow(spans, f"id {kind}, ids array<long>, starts array<long>, ends array<long>").withColumnRenamed("id", id_col)
 
 
 def op10_sentencepiece(spark, sf_dir: str) -> DataFrame:
