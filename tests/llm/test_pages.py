@@ -166,6 +166,15 @@ def test_archive_edges(spark):
     assert warc.read_archives(warc.write_archives(df.limit(0), folder), folder).count() == 0
 
 
+def test_long_urls_and_long_payloads(spark):
+    urls = ["u" * n for n in (10, 1 << 18, (1 << 20) + 5, 3 << 20)]
+    df = spark.createDataFrame([(i, u, "p" * (i * 700_000)) for i, u in enumerate(urls)], "page_id long, url string, html string")
+    folder = new_path(spark, "warc-test")
+    chunks = warc.read_archives(warc.write_archives(df, folder), folder, data=False)
+    assert {r.page_id: (r.payload_bytes, r.intact) for r in warc.records(chunks).collect()} == {i: (i * 700_000, True) for i in range(4)}
+    assert {r.page_id: r.url for r in chunks.filter("chunk_no = 0").collect()} == dict(enumerate(urls))
+
+
 def test_files_outside_the_manifest_are_not_read(spark):
     df = spark.createDataFrame([(1, "a", "p")], "page_id long, url string, html string")
     folder = new_path(spark, "warc-test")

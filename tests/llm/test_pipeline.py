@@ -37,12 +37,28 @@ def test_run_equals_brute_force(spark):
 def test_stages_keep_columns_and_take_odd_rows(spark):
     from conftest import TINY
 
-    rows = [(1, "the house is here", "en", "s", 5), (2, None, None, None, None), (3, "", "en", "s", 0), (4, "123", "de", "s", 3), (None, "das haus ist hier", "de", "s", 1), (1, "the house is here", "en", "s", 5)]
-    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    kind = "doc_id long, text string, lang string, source string, n_chars long, score double, lang_pred string, row string, label long, h string, id string, gone long"
+    rows = [(1, "the house is here", "en", "s", 5), (2, None, None, None, None), (3, "", "en", "s", 0), (4, "123", "de", "s", 3), (None, "das haus ist hier", "de", "s", 1), (1, "the house is here", "en", "s", 5), (7, "the  house is here", "en", "t", 6)]
+    docs = spark.createDataFrame([(*r, 0.5, "x", "y", 3, "z", "w", 7) for r in rows], kind)
+    ends = []
     for frame in (docs, docs.limit(0)):
         for name, stage in corpus_pipeline.STAGES[:-1]:
             frame = stage(spark, frame, TINY)
             assert frame.columns == docs.columns, name
-        last = corpus_pipeline.STAGES[-1][1](spark, frame, TINY).collect()
-    assert last == []
+        ends.append(corpus_pipeline.STAGES[-1][1](spark, frame, TINY).collect())
+    sp = spm.SentencePieceProcessor(model_file=P.path("piece_bpe_32k.model"))
+    want = {i: len(sp.encode(t, add_bos=True, add_eos=True)) for i, t in ((7, "the  house is here"), (None, "das haus ist hier"))}
+    assert {r.doc_id: r.n_tokens for r in ends[0]} == want and len(ends[0]) == 2 and ends[1] == []
     assert [n for n, _ in corpus_pipeline.STAGES] == ["language_id", "exact_dedup", "near_duplicates", "decontamination", "sentencepiece"]
+
+
+def test_a_benchmark_of_several_blocks(spark):
+    """The stage gives the same rows whatever the size of a block is."""
+    from conftest import SF
+
+    from virtab.llm import decontamination
+
+    docs, bench = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("documents", "benchmark"))
+    whole = {r.doc_id for r in corpus_pipeline.drop_contaminated(spark, docs, SF).select("doc_id").collect()}
+    parts = {r.doc_id for r in decontamination.drop_contaminated(docs, bench, block_bytes=4000).select("doc_id").collect()}
+    assert whole == parts and len(whole) < docs.count()

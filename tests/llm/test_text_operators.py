@@ -191,6 +191,14 @@ def test_language_predictions(spark, model):
     assert li.predict(df.limit(0), model).count() == 0
 
 
+def test_clashing_columns(spark, model):
+    df = spark.createDataFrame([(1, EN, "p", 2.0, "q"), (2, "12", "p", 2.0, "q"), (3, None, None, None, None)], "doc_id long, text string, lang_pred string, score double, row string")
+    got = li.predict(df, model)
+    assert got.columns == ["doc_id", "text", "row", "lang_pred", "score"] and {r.doc_id: r.lang_pred for r in got.collect()} == {1: "en", 2: "und", 3: "und"}
+    kept = li.accepted(df, model, 0.05)
+    assert kept.columns == df.columns and [tuple(r) for r in kept.collect()] == [(1, EN, "p", 2.0, "q")]
+
+
 def test_spans_of_mixed_text(spark, model):
     lab = li.Labeller(model)
     spans = lab.spans(f"{EN}. {DE}! {EN}")

@@ -231,8 +231,8 @@ class Labeller:
         return out
 
 
-def predict(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
-    """All columns of docs, and lang_pred and score."""
+def _judged(docs: DataFrame, model: LanguageModel, text_col: str) -> DataFrame:
+    """(row, p): each row as a struct, and its language and score."""
     spark = docs.sparkSession
     ship(spark)
     shared = spark.sparkContext.broadcast(model)  # bounded by the fit's keep_words and keep_grams
@@ -243,9 +243,19 @@ def predict(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> Da
         for texts in batches:
             yield pd.DataFrame([labeller.predict(t) for t in texts], columns=["lang_pred", "score"])
 
-    names = docs.columns
-    out = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), judge(F.col(text_col)).alias("p"))
-    return out.select(*[F.col("row").getField(c).alias(c) for c in names], F.col("p.lang_pred").alias("lang_pred"), F.col("p.score").alias("score"))
+    return docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), judge(docs[text_col]).alias("p"))
+
+
+def predict(docs: DataFrame, model: LanguageModel, text_col: str = "text") -> DataFrame:
+    """All columns of docs, and lang_pred and score; columns of docs that have one of these names give way."""
+    names = [c for c in docs.columns if c.lower() not in ("lang_pred", "score")]
+    return _judged(docs, model, text_col).select(*[F.col("row").getField(c).alias(c) for c in names], F.col("p.lang_pred").alias("lang_pred"), F.col("p.score").alias("score"))
+
+
+def accepted(docs: DataFrame, model: LanguageModel, least_score: float, text_col: str = "text") -> DataFrame:
+    """The rows, with the columns of docs, whose language is known with at least this score."""
+    kept = _judged(docs, model, text_col).filter((F.col("p.lang_pred") != "und") & (F.col("p.score") >= least_score))
+    return kept.select(*[F.col("row").getField(c).alias(c) for c in docs.columns])
 
 
 def label_spans(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

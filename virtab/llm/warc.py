@@ -10,7 +10,8 @@ ever held whole and the last chunk has the record's digest.
 
 Defined results: null payloads are empty; an empty payload is one chunk of 0 bytes; of equal payloads
 the smallest id is the response (rows that share that id are all responses, as are rows whose id is
-null); payloads shorter than ``least_revisit`` are all responses; an empty table writes no file.
+null); payloads shorter than ``least_revisit`` are all responses; an empty table writes no file; a url of
+any length is a header line, with white space and control characters as %XX.
 """
 
 from __future__ import annotations
@@ -129,17 +130,20 @@ class _Stream:
                 self.buf += got
                 return True
 
-    def until(self, mark: bytes, most: int = 1 << 20) -> bytes | None:
-        """Up to and with the mark; None at the end of the file."""
-        while (at := self.buf.find(mark)) < 0:
-            if len(self.buf) > most:
-                raise ValueError("a header is too long")
+    def until(self, mark: bytes) -> bytes | None:
+        """Up to and with the mark; None at the end of the file. A header is as long as its url, and is held whole."""
+        held, tail = [], self.buf
+        while (at := tail.find(mark)) < 0:
+            keep = max(0, len(tail) - len(mark) + 1)  # the mark may begin here
+            held.append(tail[:keep])
+            self.buf = tail[keep:]
             if not self._more():
-                if self.buf:
+                if tail or any(held):
                     raise ValueError("the archive is cut short")
                 return None
-        out, self.buf = self.buf[: at + len(mark)], self.buf[at + len(mark) :]
-        return out
+            tail = self.buf
+        self.buf = tail[at + len(mark) :]
+        return b"".join([*held, tail[: at + len(mark)]])
 
     def take(self, n: int) -> Iterator[bytes]:
         while n:
