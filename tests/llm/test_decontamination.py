@@ -98,6 +98,30 @@ def test_spans_are_merged(spark):
     assert list(zip(r.starts, r.ends)) == [(0, 5), (6, 8)] and r["items"] == ["1", "2", "3"]
 
 
+def test_phrases_hold_each_window_once():
+    items = [(str(k), t.encode()) for k, t in case(6)[1] if t] + [("0", b"w1 w2 w3"), ("0", b"w1 w2 w3")]
+    p = dc.Phrases(items, 13)
+    got, want = {}, {}
+    for n, places, edges, owners in p.groups:
+        for k, at in enumerate(places):
+            key = tuple(p.words[at : at + n].tolist())
+            assert key not in got
+            got[key] = {p.names[x] for x in owners[edges[k] : edges[k + 1]]}
+    for i, t in items:
+        w = [p.vocab[x.encode()] for x in words(t.decode())]
+        for j in range(max(1, len(w) - 12) if w else 0):
+            want.setdefault(tuple(w[j : j + 13]), set()).add(i)
+    assert got == want
+
+
+def test_a_block_stays_small():
+    import pickle
+
+    r = random.Random(0)
+    items = [(str(k), " ".join(f"w{r.randrange(50_000)}" for _ in range(500)).encode()) for k in range(400)]
+    assert len(pickle.dumps(dc.Phrases(items, 13))) < 3 * sum(len(t) for _, t in items)
+
+
 def test_fm_index_against_brute_force():
     r = np.random.default_rng(0)
     for _ in range(120):
@@ -105,7 +129,7 @@ def test_fm_index_against_brute_force():
         s = np.concatenate([np.append(x, 0) for x in runs])
         f = FMIndex(s, sample=4)
         pats = r.integers(1, 5, (8, r.integers(1, 4)))
-        lo, hi = f.search(pats)
+        lo, hi = f.search(lambda which, j: pats[which, j], *pats.shape)
         for p, a, b in zip(pats, lo, hi):
             want = [i for i in range(len(s) - len(p) + 1) if (s[i : i + len(p)] == p).all()]
             assert sorted(f.locate(np.arange(a, b)).tolist()) == want

@@ -118,6 +118,55 @@ def test_runs_of_any_length_are_cut(spark):
     assert {r.verdict for r in got.values()} == {"block"} and got[16].score < got[17].score < got[300].score
 
 
+UNSEEN_BAD = "casino-win free-bets cheap-pills spam-farm ads-track adult-x onlinepokerbonus buyviagraonline hotsexcams freemoneyloans crackserialkeys".split()
+UNSEEN_GOOD = "city-books school-guide public-garden tech-review weatherreport hospitalguide librarynews trainschedule the-river old-house bookmuseum".split()
+
+
+def test_names_that_no_example_holds():
+    """Held-out names: the hosts of the given tables stand in no list."""
+    examples = set((uf.BLOCKED + uf.ALLOWED).split())
+    assert not examples & {*UNSEEN_BAD, *UNSEEN_GOOD}
+    m = uf.fit({"the": 500, "river": 30, "house": 40, "old": 20, "tionsh": 100})
+    wrong = [n for n, bad in [*((n, True) for n in UNSEEN_BAD), *((n, False) for n in UNSEEN_GOOD)] if (m.score(f"www.{n}.example.com", "/en/1") > 0) != bad]
+    assert not wrong
+
+
+def brute_score(m, host, path):
+    """Log odds word by word: every cut of every run of letters is tried, and the classes are counted anew."""
+    import itertools
+    import math
+    from collections import Counter
+
+    bad, good = (Counter(w for n in names.split() for w in n.split("-")) for names in (uf.BLOCKED, uf.ALLOWED))
+    vocab = set(bad) | set(good)
+    share = lambda c, w: (c[w] + 0.5) / (sum(c.values()) + 0.5 * len(vocab))
+    total = m.prior
+    for part, weight in ((host, m.host_weight), (path, 1.0)):
+        for run in re.findall(r"[^\W\d_]+", part.lower()):
+            cuts = [(run,)] if run in vocab else [tuple(run[i:j] for i, j in zip((0, *c), (*c, len(run)))) for n in range(len(run)) for c in itertools.combinations(range(1, len(run)), n)]
+            best = max(cuts, key=lambda ws: sum(m.logs[w] if w in m.logs else m.unknown - 2.5 * len(w) for w in ws))
+            total += weight * sum(math.log(share(bad, w) / share(good, w)) for w in best if w in vocab)
+    return total
+
+
+def test_every_verdict_of_the_score_equals_brute_force(spark):
+    from conftest import SF
+
+    pages = spark.read.parquet(f"{SF}/pages.parquet")
+    extra = spark.createDataFrame([(10_000 + i, f"http://{n}.com/en/{n[:5]}") for i, n in enumerate(UNSEEN_BAD + UNSEEN_GOOD) if len(n) < 13], "page_id long, url string")
+    both = pages.select("page_id", "url").unionAll(extra)
+    got = uf.judge_urls(both).collect()
+    m = uf.fit(uf.token_table(both.select("page_id", uf.host_of(uf.F.col("url")).alias("host"), uf.path_of(uf.F.col("url")).alias("path"))))
+    known = {}
+    for r in got:
+        at = (r.host, re.sub(r"\d+", "", r.path))
+        if at not in known:
+            known[at] = brute_score(m, r.host, r.path)
+        assert abs(known[at] - r.score) < 1e-9
+        if r.rule is None:
+            assert r.verdict == ("block" if known[at] > 0 else "allow")
+
+
 def test_a_recurring_name_is_cut_like_a_rare_one(spark):
     rare = [f"http://{n}.com/{i}" for i, n in enumerate(["cheapviagrapills", "thecasinos", "citylibrary", "green"])]
     words = [f"http://the-{w}.org/s" for w in ("river", "house", "tree") for _ in range(40)]

@@ -30,24 +30,63 @@ from .store import materialise, new_path, ship
 
 #: Bytes that are no part of a word ([\x00-\x2F\x3A-\x60\x7B-\x7F] after lower-casing A-Z) become spaces.
 WORDS = bytes(c + 32 if 65 <= c <= 90 else c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else 32 for c in range(256))
+#: Text of the benchmark that the driver reads at a time; its arrays take about ten times as much there, and three times as much travels.
+BLOCK_BYTES = 8 << 20
 _WORD = re.compile(rb"[0-9A-Za-z\x80-\xff]+")
 
 
 class Phrases:
-    """Windows of benchmark items as rows of numbers, grouped by length, with the items that hold them."""
+    """Windows of benchmark items: each distinct one by the place where it first begins, with the items that hold it.
+
+    All is flat arrays: the items' words as numbers, one behind the other, and per length of window the places and the
+    numbers of their items. Windows are told apart by a 64-bit hash and then word by word.
+    """
 
     def __init__(self, items: list[tuple[str, bytes]], width: int):
         self.vocab: dict[bytes, int] = {}
-        windows: dict[tuple[int, ...], set[str]] = {}
+        self.names = sorted({i for i, _ in items})
+        number = {name: k for k, name in enumerate(self.names)}
+        parts, starts, owners, lengths, at = [], [], [], [], 0
         for item, text in items:
-            w = [self.vocab.setdefault(x, len(self.vocab) + 1) for x in text.translate(WORDS).split()]
-            for j in range(max(1, len(w) - width + 1) if w else 0):
-                windows.setdefault(tuple(w[j : j + width]), set()).add(item)
-        self.groups: list[tuple[np.ndarray, list[list[str]]]] = []
-        for n in sorted({len(w) for w in windows}):
-            rows = [w for w in windows if len(w) == n]
-            self.groups.append((np.array(rows, np.int64), [sorted(windows[w]) for w in rows]))
-        self.shortest = min((g[0].shape[1] for g in self.groups), default=0)
+            w = text.translate(WORDS).split()
+            if not w:
+                continue
+            parts.append(np.fromiter((self.vocab.setdefault(x, len(self.vocab) + 1) for x in w), np.int32, len(w)))
+            n = min(width, len(w))
+            starts.append(np.arange(at, at + len(w) - n + 1))
+            owners.append(np.full(len(w) - n + 1, number[item], np.int32))
+            lengths.append(np.full(len(w) - n + 1, n, np.int32))
+            at += len(w)
+        self.words = np.concatenate(parts) if parts else np.empty(0, np.int32)
+        self.groups: list[tuple[int, np.ndarray, np.ndarray, np.ndarray]] = []
+        if parts:
+            start, owner, length = (np.concatenate(x) for x in (starts, owners, lengths))
+            for n in np.unique(length).tolist():
+                mine = length == n
+                self.groups.append((n, *self._distinct(start[mine], owner[mine], n)))
+        self.shortest = min((g[0] for g in self.groups), default=0)
+
+    def _distinct(self, start: np.ndarray, owner: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(places, edges, owners): owners[edges[k]:edges[k + 1]] are the items of the window at places[k]."""
+        h = np.zeros(len(start), np.uint64)
+        for j in range(n):
+            h = (h + self.words[start + j].astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+            h ^= h >> np.uint64(29)
+        _, first, group = np.unique(h, return_index=True, return_inverse=True)
+        same = np.ones(len(start), bool)
+        for j in range(n):
+            same &= self.words[start + j] == self.words[start[first[group]] + j]
+        odd = np.flatnonzero(~same)  # of equal hash but other words: a window of its own
+        group[odd] = len(first) + np.arange(len(odd))
+        places = np.concatenate([start[first], start[odd]])
+        pairs = np.unique(group.astype(np.int64) * len(self.names) + owner)
+        edges = np.searchsorted(pairs, np.arange(len(places) + 1) * len(self.names)).astype(np.int32)
+        return places.astype(np.int32), edges, (pairs % len(self.names)).astype(np.int32)
+
+
+def _counting(sizes: np.ndarray) -> np.ndarray:
+    """0, 1, ... for each size in turn."""
+    return np.arange(sizes.sum()) - np.repeat(np.cumsum(sizes) - sizes, sizes)
 
 
 class Shard:
@@ -82,20 +121,25 @@ class Shard:
         starts = np.concatenate([[0], np.cumsum(size_with_end)])
         where = np.arange(starts[-1]) + np.repeat(a - starts[:-1], size_with_end)
         index = FMIndex(s[where].astype(np.int64))
-        found = []
-        for rows, items in self.phrases.groups:
-            lo, hi = index.search(rows)
+        found, held = [], []
+        for n, places, edges, owners in self.phrases.groups:
+            lo, hi = index.search(lambda which, j: self.phrases.words[places[which] + j], len(places), n)
             hits = np.flatnonzero(hi > lo)
             if not len(hits):
                 continue
             count = hi[hits] - lo[hits]
             each = np.repeat(hits, count)
-            offset = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count)
-            at = where[index.locate(lo[each] + offset)]
+            at = where[index.locate(lo[each] + _counting(count))]
             doc = np.searchsorted(begin, at, side="right") - 1
-            found.append((doc, at - begin[doc], np.full(len(at), rows.shape[1])))
-            for d, p in set(zip(doc.tolist(), each.tolist())):
-                out[d][1].update(items[p])
+            found.append((doc, at - begin[doc], np.full(len(at), n)))
+            pair = np.unique(doc * len(places) + each)
+            d, p = pair // len(places), pair % len(places)
+            size = edges[p + 1] - edges[p]
+            held.append(np.stack([np.repeat(d, size), owners[np.repeat(edges[p], size) + _counting(size)]]))
+        if held:
+            names = self.phrases.names
+            for d, k in np.unique(np.concatenate(held, axis=1), axis=1).T.tolist():
+                out[d][1].add(names[k])
         if found:
             doc, at, n = (np.concatenate(x) for x in zip(*found))
             order = np.lexsort((at, doc))
@@ -177,7 +221,7 @@ def _search_blocks(rows: DataFrame, blocks: Iterator[list[tuple[str, bytes]]], w
     return _merge_blocks(spark.read.schema(found.schema).parquet(folder), "row_no")
 
 
-def contaminated_spans(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = 13, shard_words: int = 2_000_000, block_bytes: int = 32 << 20) -> DataFrame:
+def contaminated_spans(docs: DataFrame, bench: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = 13, shard_words: int = 2_000_000, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """Per document: id, n_words, word spans to remove (starts, ends) and the items found."""
     ship(docs.sparkSession)
     rows = docs.select(F.col(id_col), F.col(text_col).cast("binary").alias("text_bytes"))
@@ -199,7 +243,7 @@ def verdicts(spans: DataFrame) -> DataFrame:
 def drop_contaminated(docs: DataFrame, bench: DataFrame, text_col: str = "text", **options) -> DataFrame:
     """The clean rows with all their columns, in one pass over the documents for each block of the benchmark."""
     ship(docs.sparkSession)
-    n, blocks = _blocks(bench, options.get("item_col", "item_id"), options.get("item_text", "text"), options.get("block_bytes", 32 << 20))
+    n, blocks = _blocks(bench, options.get("item_col", "item_id"), options.get("item_text", "text"), options.get("block_bytes", BLOCK_BYTES))
     width, shard_words = options.get("width", 13), options.get("shard_words", 2_000_000)
     rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"))
     if n == 1:

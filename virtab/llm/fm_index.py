@@ -69,17 +69,17 @@ class FMIndex:
         self.kept_before = np.concatenate([[0], np.cumsum(self.kept)])
         self.positions = order[self.kept]
 
-    def search(self, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Row ranges of equally long patterns, one per row of the array; empty where nothing matches."""
-        lo, hi = np.zeros(len(patterns), np.int64), np.full(len(patterns), self.n, np.int64)
-        live = np.flatnonzero((patterns < self.sigma).all(axis=1))
-        dead = np.ones(len(patterns), bool)
-        dead[live] = False
-        hi[dead] = 0
-        for j in range(patterns.shape[1] - 1, -1, -1):
+    def search(self, symbol, count: int, length: int) -> tuple[np.ndarray, np.ndarray]:
+        """Row ranges of ``count`` patterns of equal length, empty where nothing matches. ``symbol(which, j)`` gives number j of the patterns ``which``."""
+        lo, hi = np.zeros(count, np.int64), np.full(count, self.n, np.int64)
+        live = np.arange(count)
+        for j in range(length - 1, -1, -1):
+            c = symbol(live, j).astype(np.int64)
+            known = c < self.sigma
+            hi[live[~known]] = 0
+            live, c = live[known], c[known]
             if not len(live):
                 break
-            c = patterns[live, j]
             lo[live] = self.less[c] + self.tree.rank(c, lo[live])
             hi[live] = self.less[c] + self.tree.rank(c, hi[live])
             live = live[lo[live] < hi[live]]
