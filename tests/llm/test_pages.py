@@ -57,6 +57,45 @@ def test_extract_frame_equals_article_text(spark):
         assert got[r.page_id].text == "\n".join(x for x in parts if x) and got[r.page_id].n_chars == len(got[r.page_id].text) and got[r.page_id].url == r.url
 
 
+def test_the_container_wins_without_its_tag(spark):
+    """The same text where the article is an unmarked box: the points decide, not the tag."""
+    from conftest import SF
+
+    different = 0
+    rows = spark.read.parquet(f"{SF}/pages.parquet").collect()
+    for r in rows:
+        bare = r.html.replace("<article>", "<div>").replace("</article>", "</div>")
+        different += ht.main_text(bare) != ht.main_text(r.html)
+    assert different <= 0.02 * len(rows), different
+
+
+@pytest.mark.parametrize("page,want", [
+    (f"<article><p title=5\">{LONG}</p><p>{LONG}</p></article>", f"{LONG}\n{LONG}"),
+    (f"<article><p title=\"a>b\" class='x>y' data-q=it's>{LONG}</p><p a=>{LONG}</article>", f"{LONG}\n{LONG}"),
+    (f"<article><p>{LONG} <math><mi>x</mi><mo>=</mo><mn>1</mn></math></p><svg width=1 /><p>{LONG}<svg><path d=x /><text>drawn</text></svg></p></article>", f"{LONG} x=1\n{LONG}drawn"),
+    (f"<article><p>{LONG}</p><h2>References</h2><ol><li><a href=1>First source</a></li><li><a href=2>Second</a></li><li><a href=3>Third</a></li></ol></article>", f"{LONG}\nReferences\nFirst source\nSecond\nThird"),
+    (f"<article><p>{LONG}</p><div class=share-price><p>{LONG}</p></div><p class='post-tags-story'>{LONG}</p><div id=cookie-recipes>{LONG}</div></article>", "\n".join([LONG] * 4)),
+    (f"<article><p>{LONG}</p><div class=share-buttons>{LONG}</div><p class='cookieNotice'>{LONG}</p><div id=comments-area>{LONG}</div><div class='x ad-slot-2'>{LONG}</div><p>{LONG}</p></article>", f"{LONG}\n{LONG}"),
+    (f"<div id=wrap><div class=post><div class=part><p>{LONG}</p><p>{LONG}</p></div></div><ul><li><a href=/>Home</a><li><a href=/a>News</a><li><a href=/b>Contact</a></ul></div>", f"{LONG}\n{LONG}"),
+    (f"<article><section><p>{LONG}</p><p>{LONG}</p></section><section><p>Short.</p></section><section><h3>Tiny</h3>x</section></article>", f"{LONG}\n{LONG}\nShort.\nTiny\nx"),
+    (f"<main><ul>{'<li><a href=x>A menu entry of the site, with a comma</a></li>' * 40}</ul><div class=entry><p>{LONG}</p><p>{LONG}</p></div></main>", f"{LONG}\n{LONG}")])
+def test_nothing_of_the_article_is_lost(page, want):
+    assert ht.main_text(f"<html><body>{page}</body></html>") == want
+
+
+@pytest.mark.parametrize("unit,close", [("<div>", ""), ("<span>", ""), ("<li>", ""), ("<div></b></section>", ""), ("<blockquote>", ""), ("<div><p>", ""), ("<span><p>", ""), ("<table><tr><td>", ""), ("<p a='", ""), ("<body>", ""), ("<header>", ""), ("<div>x</div></p>", "")])
+def test_time_is_linear_in_the_nesting(unit, close):
+    import time
+
+    def seconds(n):
+        began = time.process_time()
+        ht.main_text(unit * n + LONG)
+        return time.process_time() - began
+
+    seconds(500)
+    assert seconds(32_000) < 12 * seconds(8_000) + 0.2  # a quadratic step takes 16 times as long, and seconds
+
+
 def test_extract_edges(spark):
     df = spark.createDataFrame([(1, "u", None, "t"), (1, None, "<p>é</p>", "t")], "page_id long, url string, html string, text string")
     assert sorted((r.text, r.n_chars) for r in ht.extract(df).collect()) == [("", 0), ("é", 1)]
