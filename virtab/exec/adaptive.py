@@ -28,6 +28,26 @@ def rank_score(selectivity: Column, cost: Column, rank: str = "rejection") -> Co
     raise ValueError(f"unknown rank {rank!r}")
 
 
+def greedy_order(chances: dict[str, float], models: dict[str, dict[str, float]], rank: str = "rejection") -> tuple[str, ...]:
+    """Clauses position by position, the best score first, ties by name. ``models`` gives each clause's models and their cost; a model that an earlier clause has run costs nothing more."""
+    left, done, out = dict(chances), set(), []
+    while left:
+
+        def score(name: str) -> float:
+            p, cost = min(max(left[name], 0.0), 1.0), sum(c for m, c in models[name].items() if m not in done)
+            if rank == "product":
+                return p * cost
+            if rank != "rejection":
+                raise ValueError(f"unknown rank {rank!r}")
+            return cost / (1 - p) if p < 1 else (0.0 if not cost else float("inf"))
+
+        name = min(left, key=lambda n: (score(n), n))
+        out.append(name)
+        done |= set(models[name])
+        del left[name]
+    return tuple(out)
+
+
 def row_order(rows: DataFrame, clauses: dict[str, tuple[Column, Column]], rank: str = "rejection") -> DataFrame:
     """Adds ``order``: names of the clauses, the row's best first. ``clauses`` gives (selectivity, cost) columns."""
     scored = F.array(*[F.struct(rank_score(s, c, rank).alias("score"), F.lit(name).alias("name")) for name, (s, c) in sorted(clauses.items())])
@@ -122,6 +142,13 @@ class AdaptiveRun:
             add(m)
         return out
 
+    def _forget(self, blob_done: dict[tuple, dict], row: dict, queues: dict[str, deque]) -> None:
+        """Drops what is known of blobs that no waiting row belongs to; rows of a blob come one after the other."""
+        if len(blob_done) > self.most_waiting:
+            needed = {tuple(r[k] for k in self.key) for q in queues.values() for r, _, _ in q} | {tuple(row[k] for k in self.key)}
+            for k in [k for k in blob_done if k[1:] not in needed]:
+                del blob_done[k]
+
     def run(self, rows: Iterator[dict], wanted: tuple[str, ...] = ()) -> Iterator[tuple[str, dict]]:
         """Yields ("row", row) for answers and ("call", {model, key..., inputs}) for executed batches."""
         queues: dict[str, deque] = {m: deque() for m in self.steps}
@@ -175,6 +202,7 @@ class AdaptiveRun:
                         yield got
 
         for row in rows:
+            self._forget(blob_done, row, queues)
             got = settle(dict(row), set(), list(range(len(self.tests))))
             if got is not None:
                 yield got

@@ -14,9 +14,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import portable
+from ..memo.store import Memo
 from ..model.graph import plan_models
 from ..model.schema import Mapping, Schema, split_name
 from ..plans.predicate import Predicate, atoms, clause_expr, to_cnf
+from ..session import shared_path, stored
+from .adaptive import calibrated, greedy_order, step_column
 from .ledger import Ledger
 from .materialize import Generator
 
@@ -121,10 +124,14 @@ class Flow:
         return rows.select(*[c.alias(n) for n, c in {split_name(x)[1]: self.column(x) for x in columns}.items()])
 
 
-def run_exact(q: Query, strategy: str = "filtered", order: str = "cost_asc", seed: int = 0, generator: Generator | None = None, clauses: list[frozenset] | None = None) -> tuple[DataFrame, Ledger]:
+def run_exact(q: Query, strategy: str = "filtered", order: str = "cost_asc", seed: int = 0, generator: Generator | None = None, clauses: list[frozenset] | None = None, **adaptive) -> tuple[DataFrame, Ledger]:
     """(rows, ledger). ``exhaustive`` runs every needed model on every blob; ``filtered`` runs stored predicates first;
-    ``ordered`` runs the clauses one by one in a static order, each on the rows the former left."""
+    ``ordered`` runs the clauses one by one in a static order, each on the rows the former left; ``adaptive`` gives each
+    blob an order of its own (options of ``run_adaptive``)."""
     g = generator or Generator(q.schema)
+    if strategy == "adaptive":
+        rows, plan = run_adaptive(q, g, seed=seed, **adaptive)
+        return (rows.limit(q.limit) if q.limit is not None else rows), g.ledger
     cs = clauses if clauses is not None else q.clauses()
     late = strategy == "exhaustive" and q.stored is not None
     flow = Flow(g, q.base().name, q.base().rows.withColumn("__stored", q.stored) if late else q.survivors())
@@ -146,6 +153,92 @@ def run_exact(q: Query, strategy: str = "filtered", order: str = "cost_asc", see
     return (out.limit(q.limit) if q.limit is not None else out), g.ledger
 
 
+@dataclass
+class AdaptivePlan:
+    """What a pilot told: chance of each clause by group of blobs, calls a blob takes of each model, and the orders that came of it."""
+
+    clauses: dict[str, frozenset]
+    chances: dict[str, Column]
+    calls: dict[str, float]
+    orders: list[tuple[str, ...]]
+    pilot_calls: int
+
+
+def clause_name(c: frozenset) -> str:
+    return " or ".join(sorted(repr(x) if not hasattr(x, "column") else f"{'not ' * x.negated}{x.column} {x.op} {x.value}" for x in c))
+
+
+def _pilot(q: Query, g: Generator, blobs: DataFrame, clauses: dict[str, frozenset]) -> DataFrame:
+    """The pilot blobs, with a column per clause: does any row of the blob pass?"""
+    key = list(q.base().key)
+    out = blobs
+    for i, c in enumerate(clauses.values()):
+        flow = Flow(g, q.base().name, blobs)
+        for m in clause_models(q.schema, c):
+            flow.apply(m)
+        passed = flow.rows.withColumn("__p", F.coalesce(clause_expr(c, flow.column), F.lit(False)))
+        out = out.join(passed.groupBy(*key).agg(F.bool_or("__p").alias(f"__p{i}")), key, "left")
+    return out
+
+
+def run_adaptive(q: Query, g: Generator, groups: Column | None = None, scores: dict[str, Column] | None = None, pilot: int = 200, seed: int = 0, rank: str = "rejection", costs: dict[str, float] | None = None) -> tuple[DataFrame, AdaptivePlan]:
+    """Each blob's clauses in the order that its own chances and prices make best.
+
+    A pilot of hash-sampled blobs runs every clause; what it bought is remembered, so the full run does not buy it again. The chance
+    that a blob passes a clause comes from the pilot: by ``groups`` (an expression of few values over stored columns), or by a
+    monotone step of the clause's proxy in ``scores``. A clause costs its models' calls a blob times their prices;
+    models that an earlier clause of the order has run cost nothing more. Models run only on the rows that reach them: blobs
+    of one order go through its clauses one by one, each on the rows the former left.
+    """
+    from ..approx.sampling import sample_blobs
+
+    own = remembering(g)
+    spark = q.base().rows.sparkSession
+    clauses = {clause_name(c): c for c in q.clauses()}
+    names = list(clauses)
+    rows = q.survivors().withColumn("__group", (groups if groups is not None else F.lit("")).cast("string"))
+    before = g.ledger.calls()
+    sampled = stored(sample_blobs(rows, list(q.base().key), pilot, seed), "pilot")
+    seen = stored(_pilot(q, own, sampled, clauses), "pilot-passes")
+    n = max(1, sampled.count())
+    calls: dict[str, float] = {}
+    for r in g.ledger.rows:
+        calls[r[1]] = calls.get(r[1], 0.0) + r[2] / n
+    pilot_calls = g.ledger.calls() - before
+    chances = {}
+    hits = [F.sum(F.coalesce(F.col(f"__p{i}"), F.lit(False)).cast("double")).alias(f"s{i}") for i in range(len(names))]
+    by = seen.groupBy("__group").agg(F.count(F.lit(1)).alias("n"), *hits).collect()  # a row per group of the pilot
+    for i, name in enumerate(names):
+        if scores and name in scores:
+            judged = seen.select(scores[name].cast("double").alias("score"), F.coalesce(F.col(f"__p{i}"), F.lit(False)).alias("truth"))
+            chances[name] = step_column(scores[name].cast("double"), calibrated(judged, "score", "truth"))
+            continue
+        whole = (sum(r[f"s{i}"] for r in by) + 0.5) / (n + 1)
+        chance = F.lit(whole)
+        for r in by:  # a group's own rate, drawn to the whole's by the weight of one blob
+            chance = F.when(F.col("__group").eqNullSafe(F.lit(r["__group"])), F.lit((r[f"s{i}"] + whole) / (r.n + 1))).otherwise(chance)
+        chances[name] = chance
+    price = lambda m: float(costs[m.name]) if costs and m.name in costs else float(m.price.per_call or 0) * calls.get(m.name, 1.0)
+    models = {name: {m.name: price(m) for m in clause_models(q.schema, c)} for name, c in clauses.items()}
+    # a chance takes a value per group or step, so there are few different rows of them: each has its order
+    at = [f"__c{i}" for i in range(len(names))]
+    judged = rows.withColumns({c: chances[name] for c, name in zip(at, names)})
+    found = [tuple(r) for r in judged.select(*at).distinct().collect()] if names else [()]
+    best = {v: greedy_order(dict(zip(names, v)), models, rank) for v in found}
+    orders = sorted(set(best.values()))
+    if names:
+        table = spark.createDataFrame([(*v, orders.index(o)) for v, o in best.items()], ", ".join(f"`{c}` double" for c in at) + ", `__order` int") if best else None
+        judged = judged.join(F.broadcast(table), at) if best else judged.withColumn("__order", F.lit(0))
+    else:
+        judged = judged.withColumn("__order", F.lit(0))
+    part, out = Query(q.schema, q.columns, q.where), None
+    for i, o in enumerate(orders or [tuple(names)]):
+        mine = judged.filter(F.col("__order") == i).drop("__order", "__group", *at)
+        got, _ = run_on(part, mine, own, clauses=[clauses[n] for n in o])
+        out = got if out is None else out.unionAll(got)
+    return out, AdaptivePlan(clauses, chances, calls, orders, pilot_calls)
+
+
 def best_static(q: Query) -> tuple[list[frozenset], Decimal]:
     """The cheapest order of at most six clauses, by trying all: needs the truth, so it only judges other orders."""
     cs = q.clauses()
@@ -160,35 +253,50 @@ def best_static(q: Query) -> tuple[list[frozenset], Decimal]:
 
 
 def limit_query(q: Query, k: int, first: int = 64, growth: int = 2, seed: int = 0, score: Column | None = None, generator: Generator | None = None) -> tuple[DataFrame, Ledger, int]:
-    """k rows: remembered rows first, then rounds of blobs, in hash order or by falling score, until enough are found.
+    """k rows: rounds of blobs, in hash order or by falling score, until enough are found.
 
-    Returns (rows, ledger, blobs tried). Rounds grow, so there are about log2 of the blobs of them.
+    Returns (rows, ledger, blobs tried). Rounds grow, so there are about log2 of the blobs of them; results are remembered between
+    them, so that a round pays only for its new blobs. Up to ``EXACT_PREFIX`` blobs a round is an exact prefix of the order, beyond
+    that what lies above a threshold, so no task ever holds a large prefix.
     """
-    g = generator or Generator(q.schema)
+    g = remembering(generator or Generator(q.schema))
     base = q.base()
     key = list(base.key)
-    order = [F.desc("__s"), *key] if score is not None else ["__s", *key]
-    ranked = q.survivors().withColumn("__s", score if score is not None else portable(key, seed))
-    total, tried, size, found = ranked.count(), 0, first, None
+    ranked = q.survivors().withColumn("__s", score.cast("double") if score is not None else portable(key, seed))
+    total, size = ranked.count(), first
 
     def some(n: int) -> DataFrame:
-        return ranked.orderBy(*order).limit(n).drop("__s")
+        if n >= total:
+            return ranked.drop("__s")
+        order = [F.desc("__s"), *key] if score is not None else ["__s", *key]
+        if n <= EXACT_PREFIX:
+            return ranked.orderBy(*order).limit(n).drop("__s")
+        edge = ranked.agg(F.percentile_approx("__s", 1 - n / total if score is not None else n / total, 10_000)).first()[0]
+        return ranked.filter(F.col("__s") >= edge if score is not None else F.col("__s") <= edge).drop("__s")
 
     while True:
         tried = min(total, size)
-        part = Query(q.schema, q.columns, q.where, None)
-        flow_rows, _ = run_on(part, some(tried), g)
-        found = flow_rows
-        n = found.limit(k).count()
-        if n >= k or tried >= total:
+        found, _ = run_on(Query(q.schema, q.columns, q.where, None), some(tried), g)
+        if tried >= total or found.limit(k).count() >= k:
             return found.limit(k), g.ledger, tried
         size = tried * growth
 
 
-def run_on(q: Query, blobs: DataFrame, g: Generator, order: str = "cost_asc") -> tuple[DataFrame, Ledger]:
+EXACT_PREFIX = 1_000_000
+
+
+def remembering(g: Generator) -> Generator:
+    """The generator, with a memo of its own where it has none, so that nothing is bought twice within a query."""
+    if g.memo is not None:
+        return g
+    spark = next(iter(g.schema.bases.values())).rows.sparkSession
+    return Generator(g.schema, Memo(spark, shared_path(spark, "query-memo")), g.ledger)
+
+
+def run_on(q: Query, blobs: DataFrame, g: Generator, order: str = "cost_asc", clauses: list[frozenset] | None = None) -> tuple[DataFrame, Ledger]:
     """The ordered strategy over given blobs."""
     flow = Flow(g, q.base().name, blobs)
-    for c in static_order(q.schema, q.clauses(), order):
+    for c in clauses if clauses is not None else static_order(q.schema, q.clauses(), order):
         for m in clause_models(q.schema, c):
             flow.apply(m)
         flow.keep(c)

@@ -101,14 +101,14 @@ class Generator:
         if blobs is not None:
             have[base or next(iter(self.schema.bases))] = blobs
         for m in plan_models(self.schema, columns):
-            out = self.run(m, self.inputs(m, have), run_id)
-            t = m.target
-            if t not in have:
-                have[t] = out
-            else:
-                have[t] = have[t].join(out, list(self.input_keys(m)), "inner" if m.cardinality == "one" else "left")
+            self.merge(have, m, self.run(m, self.inputs(m, have), run_id))
         return have
 
+    def merge(self, have: dict[str, DataFrame], m: Mapping, out: DataFrame) -> None:
+        """Adds a model's outputs to its table."""
+        t = m.target
+        have[t] = out if t not in have else have[t].join(out, list(self.input_keys(m)), "inner" if m.cardinality == "one" else "left")
+
 
 def materialize(schema: Schema, columns: Iterable[str], blobs: DataFrame | None = None, memo: Memo | None = None, ledger: Ledger | None = None) -> dict[str, DataFrame]:
     return Generator(schema, memo, ledger).materialize(columns, blobs)

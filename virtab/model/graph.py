@@ -7,7 +7,7 @@ from collections.abc import Iterable
 from .schema import Mapping, Schema, SchemaError, split_name
 
 
-def _parents(schema: Schema, m: Mapping) -> set[str]:
+def parents_of(schema: Schema, m: Mapping) -> set[str]:
     """Models whose outputs a model reads; a key that its parent table's producer makes counts too."""
     out = set()
     for c in m.inputs:
@@ -23,7 +23,7 @@ def _parents(schema: Schema, m: Mapping) -> set[str]:
 
 def topological(schema: Schema) -> list[str]:
     """Models so that each comes after those it reads; a cycle is an error that names its columns."""
-    needs = {m.name: _parents(schema, m) for m in schema.mappings.values()}
+    needs = {m.name: parents_of(schema, m) for m in schema.mappings.values()}
     done: list[str] = []
     while len(done) < len(needs):
         ready = sorted(n for n, p in needs.items() if n not in done and p <= set(done))
@@ -56,5 +56,5 @@ def plan_models(schema: Schema, columns: Iterable[str]) -> list[Mapping]:
         n = todo.pop()
         if n not in wanted:
             wanted.add(n)
-            todo.extend(_parents(schema, schema.mappings[n]))
+            todo.extend(parents_of(schema, schema.mappings[n]))
     return [schema.mappings[n] for n in topological(schema) if n in wanted]

@@ -8,12 +8,15 @@ from decimal import Decimal
 from pyspark.sql import DataFrame, SparkSession
 
 from ..approx.aggregate import approx_agg
+from ..approx.sampling import sample_blobs
 from ..exec.ledger import Ledger
 from ..exec.materialize import Generator
+from ..exec.pruned import declared, generate
 from ..memo.store import Memo
 from ..model.graph import plan_models
-from ..model.schema import Schema
-from ..plans.analyze import demand, mentioned
+from ..model.schema import BaseTable, Schema
+from ..plans.analyze import Demand, demand, mentioned
+from ..session import shared_path
 from .grammar import TargetError, split_targets
 
 _AGG = re.compile(r"^\s*select\s+(avg|sum|count|min|max|count\s*\(\s*distinct)\s*\(?\s*([\w*.]+)\s*\)\s*(?:as\s+\w+\s*)?from\s+(\w+)(?:\s+where\s+(.*))?\s*$", re.I | re.S)
@@ -37,24 +40,32 @@ class VirtualSession:
         return self._exact(query)
 
     def _guard(self, text: str, most: Decimal, sample: int = 100) -> None:
-        """Refuses a text whose estimated price is over the limit: the needed models run on a few blobs of each base."""
+        """Refuses a text whose estimated price is over the limit: what it needs runs on a few blobs of each base."""
         from ..approx.aggregate import guard
-        from ..approx.sampling import sample_blobs
 
         want = demand(self.spark, self.schema, text)
-        columns = [f"{t}.{c}" for t, cs in want.columns.items() for c in cs]
         price = 0.0
-        for base in self.schema.bases.values():
-            mine = [c for c in columns if self.schema.blob_key(c.split(".")[0]) == base.key]
-            if mine:
-                g = Generator(self.schema, self.memo, Ledger())
-                total = base.rows.count()
-                n = min(sample, total)
-                g.materialize(mine, sample_blobs(base.rows, list(base.key), n), base.name)
-                self.ledger.rows += g.ledger.rows
-                price += float(g.ledger.dollars()) / max(1, n) * total
+        for base in self._bases(want):
+            g = Generator(self.schema, self.memo, Ledger())
+            total = base.rows.count()
+            n = min(sample, total)
+            have = generate(g, want, {base.name: sample_blobs(base.rows, list(base.key), n)})
+            self.ledger.rows += g.ledger.rows
+            blobs = total
+            if want.limit is not None:  # rounds of blobs, each twice the last, until the rows are found
+                found = self._over(declared(self.schema, have, self._mentioned(text)), text).count()
+                blobs = min(total, 2 * n * want.limit / max(found, 1) if found < want.limit else n)
+            price += float(g.ledger.dollars()) / max(1, n) * blobs
         guard(price, most)
 
+    def _mentioned(self, text: str) -> list[str]:
+        return mentioned(text, [*self.schema.virtuals, *self.schema.bases, *self.schema.metas])
+
+    def _bases(self, want: Demand) -> list[BaseTable]:
+        """Base tables that models of the text start from."""
+        keys = {self.schema.blob_key(u.table) for u in want.uses if u.table in self.schema.virtuals}
+        return [b for b in self.schema.bases.values() if b.key in keys]
+
     def remembered(self, text: str) -> DataFrame:
         """The query over what the memo holds: no model runs."""
         have = {b.name: b.rows for b in (*self.schema.bases.values(), *self.schema.metas.values())}
@@ -83,14 +94,26 @@ class VirtualSession:
             if first.count() >= int(limit[1]):
                 return first
         want = demand(self.spark, self.schema, text)
-        columns = [f"{t}.{c}" for t, cs in want.columns.items() for c in cs]
-        g = Generator(self.schema, self.memo, self.ledger)
-        have = g.materialize(columns)
-        return self._over({n: df.select(*(self._names(n) if n not in self.schema.virtuals else [c for c in self.schema.virtuals[n].columns.names if c in df.columns])) for n, df in have.items()}, text)
-
-    def _names(self, name: str) -> list[str]:
-        owner = self.schema.bases.get(name) or self.schema.metas.get(name)
-        return owner.rows.columns
+        bases = self._bases(want)
+        if want.limit is not None and len(bases) == 1:
+            return self._limited(text, want, bases[0])
+        have = generate(Generator(self.schema, self.memo, self.ledger), want)
+        return self._over(declared(self.schema, have, self._mentioned(text)), text)
+
+    def _limited(self, text: str, want: Demand, base: BaseTable, first: int = 64, growth: int = 4) -> DataFrame:
+        """Any so many rows of the answer: rounds of blobs below a growing hash threshold, until there are enough.
+
+        A round keeps the blobs of the one before, whose results are remembered, so nothing is bought twice.
+        """
+        memo = self.memo or Memo(self.spark, shared_path(self.spark, "limit-memo"))
+        total, n = base.rows.count(), first
+        while True:
+            some = base.rows if n >= total else sample_blobs(base.rows, list(base.key), n, by="threshold", total=total)
+            have = generate(Generator(self.schema, memo, self.ledger), want, {base.name: some})
+            rows = self._over(declared(self.schema, have, self._mentioned(text)), text)
+            if n >= total or rows.count() >= want.limit:
+                return rows
+            n *= growth
 
     def _approximate(self, text: str, error: float, confidence: float, spend: Decimal | None, seed: int) -> DataFrame:
         from pyspark.sql import functions as F
@@ -109,4 +132,4 @@ class VirtualSession:
     def models(self, text: str) -> list[str]:
         """Names of the models a text needs."""
         want = demand(self.spark, self.schema, text)
-        return [m.name for m in plan_models(self.schema, [f"{t}.{c}" for t, cs in want.columns.items() for c in cs])]
+        return [m.name for m in plan_models(self.schema, [f"{t}.{c}" for t, cs in want.columns.items() if t in self.schema.virtuals for c in (cs or self.schema.virtuals[t].key)])]
