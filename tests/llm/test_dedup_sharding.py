@@ -38,6 +38,15 @@ def test_full_filter_gives_the_same(spark):
     assert sum(r.kept for r in large) == 400
 
 
+def test_slices_give_the_same(spark):
+    rows = [(i, f"text {i % 5000}") for i in range(9000)]
+    df, small = frame(spark, rows), exact_dedup.BLOCK_BITS  # a filter for 4,096 rows: three slices
+    got = exact_dedup.exact_groups(df, max_bits=small)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, exact_dedup.exact_groups(df).collect()))
+    kept = exact_dedup.keep_exact(df, max_bits=small)
+    assert kept.columns == df.columns and {r.doc_id for r in kept.collect()} == {r.doc_id for r in exact_dedup.keep_exact(df).collect()} and kept.count() == 5000
+
+
 def test_filter_has_no_false_negatives(spark):
     df = spark.range(3000).selectExpr("id", "xxhash64(id % 2000) as h")
     bits = exact_dedup.repeated_bits(df, "h", 2)

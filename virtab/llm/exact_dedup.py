@@ -3,8 +3,10 @@
 Pass one counts how many rows set each bit of a blocked Bloom filter and keeps, as one bitmap
 per block, the bits that two rows or more have set. Pass two tests each row against those
 bitmaps: a row with a bit that only it has set cannot have a copy and goes straight through.
-Only the others shuffle. The filter has at most ``max_bits`` bits (32 MiB by default), whatever
-the input; beyond its fill more rows take the exact path and the result stays the same.
+Only the others shuffle. A filter has at most ``max_bits`` bits (32 MiB by default) and serves an eighth as
+many rows, so that about one row of twenty without a copy takes the exact path; more rows are cut by hash into
+slices, stored by slice, and each slice has its turn with a filter of its own. Pass one moves two small
+pairs (block, bit) a row, counted before they move.
 
 Defined results: null text counts as empty; rows of equal text are one group even if their ids
 are null or repeat (an id that repeats within a group is marked kept on each of its rows, while
@@ -16,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import materialise
+from .store import materialise, new_path
 
 #: The white space that equality disregards, [\x20\x09-\x0D].
 SPACE = " \t\n\x0b\x0c\r"
@@ -66,15 +68,30 @@ def flag_candidates(rows: DataFrame, h: str, bitmaps: DataFrame, blocks: int, fl
     return joined.withColumn(flag, F.coalesce(lit_up(bits[0]) & lit_up(bits[1]), F.lit(False))).drop("__at", "__block", "__bits")
 
 
+def flag_all(rows: DataFrame, count: int, max_bits: int, flag: str) -> DataFrame:
+    """Both passes over rows with a 64-bit hash ``h``: adds the boolean, by one filter or slice by slice."""
+    blocks = filter_bits(count, max_bits) // BLOCK_BITS
+    slices = -(-count // (max_bits // 8)) or 1
+    if slices == 1:
+        return flag_candidates(rows, "h", materialise(repeated_bits(rows.select("h"), "h", blocks), "exact-bits"), blocks, flag)
+    spark, at, out = rows.sparkSession, new_path(rows.sparkSession, "exact-slices"), new_path(rows.sparkSession, "exact-flagged")
+    sliced = rows.withColumn("__slice", F.pmod(F.shiftrightunsigned("h", 44), F.lit(slices)).cast("int"))
+    sliced.write.partitionBy("__slice").parquet(at)
+    for s in range(slices):
+        part = spark.read.schema(sliced.schema).parquet(at).filter(F.col("__slice") == s).drop("__slice")
+        bitmaps = materialise(repeated_bits(part.select("h"), "h", blocks), "exact-bits")
+        flagged = flag_candidates(part, "h", bitmaps, blocks, flag)
+        flagged.write.mode("append").parquet(out)
+    return spark.read.schema(flagged.schema).parquet(out)
+
+
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_bits: int = 1 << 28) -> DataFrame:
     """One row per document: id, keep_id, group_size, kept, text_sha256."""
     thin = materialise(
         docs.select(F.col(id_col).alias("id"), F.char_length(F.coalesce(F.col(text_col), F.lit(""))).alias("len"),
                     F.unhex(F.sha2(squeezed(F.col(text_col)), 256)).alias("sha"))
         .withColumn("h", F.xxhash64("sha")), "exact-thin")
-    blocks = filter_bits(thin.count(), max_bits) // BLOCK_BITS
-    bitmaps = materialise(repeated_bits(thin, "h", blocks), "exact-bits")
-    flagged = flag_candidates(thin, "h", bitmaps, blocks, "maybe")
+    flagged = flag_all(thin, thin.count(), max_bits, "maybe")
     again = flagged.filter("maybe")
     groups = materialise(
         again.groupBy("sha").agg(F.count(F.lit(1)).alias("group_size"), F.min(F.struct((-F.col("len")).alias("l"), F.col("id"))).alias("best"))
@@ -88,11 +105,8 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 def keep_exact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_bits: int = 1 << 28) -> DataFrame:
     """The rows that stay, with all their columns: those with no possible copy untouched, one of each group of the others."""
     names = docs.columns
-    data = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), F.unhex(F.sha2(squeezed(F.col(text_col)), 256)).alias("sha"))
-    hashes = materialise(data.select(F.xxhash64("sha").alias("h")), "exact-hash")
-    blocks = filter_bits(hashes.count(), max_bits) // BLOCK_BITS
-    bitmaps = materialise(repeated_bits(hashes, "h", blocks), "exact-bits")
-    flagged = flag_candidates(data.withColumn("h", F.xxhash64("sha")), "h", bitmaps, blocks, "maybe")
+    data = docs.select(F.struct(*[docs[c] for c in names]).alias("row"), F.unhex(F.sha2(squeezed(F.col(text_col)), 256)).alias("sha")).withColumn("h", F.xxhash64("sha"))
+    flagged = flag_all(data, docs.count(), max_bits, "maybe")
     order = F.struct(-F.char_length(F.coalesce(F.col(f"row.{text_col}"), F.lit(""))), F.col(f"row.{id_col}"))
     best = flagged.filter("maybe").groupBy("sha").agg(F.min_by("row", order).alias("row"))
     return flagged.filter("not maybe").select("row").unionAll(best.select("row")).select("row.*")

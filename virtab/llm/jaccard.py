@@ -301,14 +301,14 @@ def join_components(docs: DataFrame, width: int = 5, num: int = 80, den: int = 1
     common = common_shingles(rows, width, num, den, keep=max_common)
     all_marks = materialise(sketches(rows, width, num, den, common), "sketches")
     marks = all_marks.select("id", "n", "s1", "s2", "short", "bits")
-    # copies of one set: all but the least id leave the tiles, if their list may be broadcast
+    # copies of one set: all but the least id leave the tiles; a list of them that is too long to broadcast is joined by a shuffle
     twins = materialise(marks.filter("n > 0 and id is not null").groupBy("s1", "s2", "n").agg(F.min("id").alias("first"), F.count(F.lit(1)).alias("c")).filter("c > 1"), "twins")
     thin = marks.select("id", "n", "s1", "s2")
     same = (thin.s1 == twins.s1) & (thin.s2 == twins.s2) & (thin.n == twins.n)
     copies = materialise(thin.join(twins, same).filter("id > first").select("id", "first").distinct(), "copies")
     filed = all_marks.filter("id is not null").select("id", "n", "keys")
-    if copies.count() <= broadcast_ids:
-        filed = filed.join(F.broadcast(copies.select("id")), "id", "left_anti")
+    gone = copies.select("id")
+    filed = filed.join(F.broadcast(gone) if copies.count() <= broadcast_ids else gone, "id", "left_anti")
     # of two sets the smaller needs only its first keys, as the first key they share has all their overlap behind it
     first_keys = F.col("n") - F.ceil(F.lit(2 * num) * F.col("n") / F.lit(num + den)) + 1
     flat = filed.select(F.posexplode("keys").alias("at", "k"), "n", "id").select("k", "n", "id", (F.col("at") < first_keys).alias("q"))

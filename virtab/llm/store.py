@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import os
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -18,8 +19,11 @@ _shipped: set[str] = set()
 
 
 def base_dir(spark: SparkSession) -> str:
-    """The folder the cluster names in spark.checkpoint.dir; our own only where it is unset."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or _LOCAL).rstrip("/")
+    """The folder the cluster names in spark.checkpoint.dir; where it is unset, one of our own on a local master only."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return (named or _LOCAL).rstrip("/")
 
 
 def new_path(spark: SparkSession, name: str) -> str:
@@ -73,7 +77,7 @@ def _clean() -> None:
             return
 
 
-#: Rows of an Arrow batch at most: whole texts go to Python, and memory goes with the batch.
+#: Rows of an Arrow batch at most: whole texts go to Python, and memory goes with the batch. The engine bounds its bytes (64 MiB).
 BATCH_ROWS = 2000
 
 
@@ -86,7 +90,8 @@ def ship(spark: SparkSession) -> None:
     if app in _shipped:
         return
     root = Path(__file__).resolve().parents[1]
-    folder = tempfile.mkdtemp(prefix="virtab-ship-")
+    folder = tempfile.mkdtemp(prefix="virtab-ship-")  # served by the driver until it ends
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
     target = os.path.join(folder, "virtab_pkg.zip")
     with zipfile.ZipFile(target, "w") as z:
         for f in sorted(root.rglob("*.py")):
