@@ -26,7 +26,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/virtab-checkpoints").rstrip("/")
+    """The folder that spark.checkpoint.dir names; where it is unset, one of our own on a local master only."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return (named or "file:///tmp/virtab-checkpoints").rstrip("/")
 
 
 _made: list[tuple[SparkSession, str]] = []
