@@ -103,6 +103,19 @@ def test_greedy_order():
     assert greedy_order({"a": 1.0, "b": 0.5, "c": 0.9}, m) == ("b", "a", "c")  # what b has run makes a free
     assert greedy_order({"a": 1.0, "b": 0.5}, {"a": {"x": 1.0}, "b": {"y": 100.0}}, "product") == ("a", "b")
     assert greedy_order({"a": 1.0, "b": 0.5}, {"a": {"x": 1.0}, "b": {"y": 100.0}}, "rejection") == ("b", "a")
+    few, one = {"a": 0.1, "b": 0.3}, {"a": {"x": 1.0}, "b": {"y": 1.0}}  # many rows of a blob fail a, yet most blobs have one that passes
+    assert greedy_order(few, one) == ("a", "b") == greedy_order(few, one, "rejection", {"a": 0.9, "b": 0.3}, set())
+    assert greedy_order(few, one, "rejection", {"a": 0.9, "b": 0.3}, {"x", "y"}) == ("b", "a")
+
+
+def test_objective_takes_measured_seconds(spark):
+    s = wl.papers(spark, TINY)
+    q = Query(s, ("lines.doc_id", "lines.line_no"), LINES)
+    want = {tuple(r) for r in run_exact(q, "exhaustive")[0].collect()}
+    rows, _ = run_exact(q, "adaptive", groups=F.col("lang"), pilot=30, objective="throughput")
+    assert {tuple(r) for r in rows.collect()} == want
+    with pytest.raises(ValueError):
+        run_exact(q, "adaptive", objective="x")
 
 
 LINES = conj(Atom("line_sentiment.score", ">", 0.5), Atom("mentions.has_un", "=", True))
@@ -119,7 +132,7 @@ def test_adaptive_rows_and_cost(spark):
     _, plan = run_adaptive(q, g, groups=F.col("lang"), pilot=30, seed=1)
     assert 1 <= len(plan.orders) <= 2 and plan.pilot_calls > 0
     best = best_static(q)[1]
-    assert g.ledger.dollars() <= best + sum(x[4] for x in g.ledger.rows[:3])  # the pilot, at most
+    assert g.ledger.dollars() <= best + sum(x[4] for x in g.ledger.rows[:4])  # the pilot, at most
     assert all(set(o) == {clause_name(c) for c in q.clauses()} for o in plan.orders)
 
 

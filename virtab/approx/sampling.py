@@ -8,29 +8,35 @@ from pyspark.sql import functions as F
 from ..functions.hashing import portable, unit
 
 
+#: Blobs of a sample that may be found by merging the best of every task on the driver.
+EXACT_PREFIX = 1_000_000
+
+
 def sample_blobs(base: DataFrame, key: list[str], n: int, seed: int = 0, by: str = "hash", total: int | None = None, kind: str = "portable") -> DataFrame:
     """n blobs of the base.
 
-    ``hash``: the n smallest hashes, ties by key; a larger n extends the same order, so nothing is bought twice.
+    ``hash``: the n smallest hashes, ties by key; a larger n extends the same order, so nothing is bought twice. Beyond
+    ``EXACT_PREFIX`` blobs it is ``threshold``, a prefix of the same order of about n.
     ``threshold``: blobs whose hash falls below n/total; about n of them, one narrow pass, for n beyond what
     a merge on the driver should hold. ``poisson``: a Poisson(n/total) number of copies of each blob, as column
     ``copies``. ``with_replacement``: n draws; a blob drawn twice has two rows.
     """
-    if by == "hash":
+    if by == "hash" and n <= EXACT_PREFIX:
         h = base.withColumn("__h", portable(key, seed) if kind == "portable" else unit(key, seed, kind))
         return h.orderBy("__h", *key).limit(n).drop("__h")
     total = total if total is not None else base.count()
-    if by == "threshold":
+    if by in ("threshold", "hash"):
         return base.filter(unit(key, seed, kind) < n / max(1, total))
     if by == "poisson":
         return base.withColumn("copies", poisson(unit(key, seed, kind), n / max(1, total))).filter("copies > 0")
     if by == "with_replacement":
+        cut = 24 if total < 10_000_000 else 12  # 256 runs of hashes, or a million
         draws = base.sparkSession.range(n).select(F.pmod(F.xxhash64("id", F.lit(seed)), F.lit(max(1, total))).alias("__i"))
         order = base.withColumn("__h", portable(key, seed))
-        low = order.withColumn("__i", (F.row_number().over(Window.partitionBy(F.shiftright("__h", 24)).orderBy("__h", *key)) - 1).cast("long"))
-        sizes = low.groupBy(F.shiftright("__h", 24).alias("__g")).agg(F.count(F.lit(1)).alias("__c"))
-        starts = sizes.select("__g", (F.sum("__c").over(Window.orderBy("__g")) - F.col("__c")).alias("__s"))  # 256 rows
-        numbered = low.join(F.broadcast(starts), F.shiftright("__h", 24) == F.col("__g")).withColumn("__i", F.col("__i") + F.col("__s")).drop("__g", "__s", "__h")
+        low = order.withColumn("__i", (F.row_number().over(Window.partitionBy(F.shiftright("__h", cut)).orderBy("__h", *key)) - 1).cast("long"))
+        sizes = low.groupBy(F.shiftright("__h", cut).alias("__g")).agg(F.count(F.lit(1)).alias("__c"))
+        starts = sizes.select("__g", (F.sum("__c").over(Window.orderBy("__g")) - F.col("__c")).alias("__s"))  # a row a run
+        numbered = low.join(F.broadcast(starts), F.shiftright("__h", cut) == F.col("__g")).withColumn("__i", F.col("__i") + F.col("__s")).drop("__g", "__s", "__h")
         return numbered.join(draws, "__i").drop("__i")
     raise ValueError(f"unknown way to sample {by!r}")
 
@@ -62,6 +68,24 @@ def pick_rows(rows: DataFrame, blob: list[str], row_key: list[str], per_blob: in
     return rows.withColumn("__i", F.row_number().over(w)).filter(F.col("__i") <= per_blob).drop("__i")
 
 
+def pick_levels(blobs: DataFrame, blob: list[str], levels: list[tuple[DataFrame, list[str]]], seed: int = 0) -> DataFrame:
+    """One row per blob at each level of a chain, with the product of the fan-outs as ``weight``: leaf models run on one row a blob.
+
+    ``levels`` holds (rows, key) from the blob's children on, each key extending the one before. A blob without rows at some level has no row here and
+    counts 0 in totals over all sampled blobs.
+    """
+    above, weight, have = blob, F.lit(1.0), blobs.select(*blob)
+    for rows, key in levels:
+        mine = rows.join(have.select(*above), above, "left_semi")
+        fan = mine.groupBy(*above).agg(F.count(F.lit(1)).alias("__k"))
+        picked = pick_rows(mine, above, [k for k in key if k not in above], 1, seed)
+        new = [c for c in picked.columns if c not in have.columns]
+        have = have.join(fan, above).join(picked.select(*above, *new), above).withColumn("__w", weight * F.col("__k")).drop("__k")
+        have = have.drop("weight").withColumnRenamed("__w", "weight")
+        above, weight = key, F.col("weight")
+    return have
+
+
 def blob_stats(blobs: DataFrame, rows: DataFrame, blob: list[str], value, where=None, row_key: list[str] | None = None, per_blob: int | None = None, seed: int = 0, by: list[str] = []) -> DataFrame:
     """Per sampled blob: k (all its rows), z and w (k times the mean over picked rows of value*passes, and of passes).
 

@@ -15,6 +15,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import stored
 from .sampling import mixed_weight, proportional
 
 CORRECTIONS = ("certify", "inflate", "ratio", "none")
@@ -117,7 +118,8 @@ def select_recall(base: DataFrame, key: list[str], score: str, matches_of: Calla
     counts = drawn.join(matches_of(drawn.select(*key)), key, "left").withColumn("matches", F.coalesce("matches", F.lit(0)))
     if clip:
         counts = counts.withColumn("matches", F.least("matches", F.lit(1)))
-    counts = counts.select(*key, F.col(score).cast("double").alias("score"), F.col("matches").cast("double").alias("matches"), "pi").persist()
+    counts = counts.select(*key, F.col(score).cast("double").alias("score"), F.col("matches").cast("double").alias("matches"), "pi")
+    counts = stored(counts, "drawn")
     sample = counts.select("score", "matches", "pi").toPandas().to_numpy(float)
     cut, info = choose_cutoff(sample.reshape(-1, 3), recall, confidence, correction)
     empty = counts.filter("matches = 0").select(*key)
@@ -131,7 +133,8 @@ def select_precision(base: DataFrame, key: list[str], score: str, matches_of: Ca
     """The largest set above a cutoff of whose blobs at least ``precision`` hold a match; only verified blobs where no cutoff is certified."""
     drawn = _draw(base, key, score, n, seed, power, False)
     counts = drawn.join(matches_of(drawn.select(*key)), key, "left").withColumn("matches", F.coalesce("matches", F.lit(0)))
-    counts = counts.select(*key, F.col(score).cast("double").alias("score"), F.col("matches").cast("double").alias("matches"), "pi").persist()
+    counts = counts.select(*key, F.col(score).cast("double").alias("score"), F.col("matches").cast("double").alias("matches"), "pi")
+    counts = stored(counts, "drawn")
     s = counts.select("score", "matches", "pi").toPandas().to_numpy(float).reshape(-1, 3)
     verified = counts.filter("matches > 0").select(*key)
     cut = float("inf")
@@ -155,7 +158,8 @@ def select_precision(base: DataFrame, key: list[str], score: str, matches_of: Ca
 def greedy_cover(counts: DataFrame, key: list[str], recall: float) -> DataFrame:
     """With true counts: the fewest blobs that hold the share, most matches first, ties by key.
 
-    Only a histogram of counts is ordered globally; within the last count that is needed, blobs are ranked by key.
+    Only a histogram of counts is ordered globally. Of the last count that is needed, the first blobs by key are taken: by range, with
+    the sizes of the ranges summed, so no task holds a class.
     """
     hits = counts.filter("matches > 0")
     hist = hits.groupBy("matches").agg(F.count(F.lit(1)).alias("blobs"), (F.sum("matches")).alias("rows"))
@@ -163,6 +167,18 @@ def greedy_cover(counts: DataFrame, key: list[str], recall: float) -> DataFrame:
     before = hist.select("matches", (F.sum("rows").over(down) - F.col("rows")).alias("before"), F.sum("rows").over(Window.partitionBy()).alias("total"))
     goal = F.col("total") * F.lit(recall)
     # whole classes below the goal, and of the one that passes it the first blobs by key
-    state = before.filter(F.col("before") < goal).select("matches", F.ceil((goal - F.col("before")) / F.col("matches")).alias("need"))
-    rank = Window.partitionBy("matches").orderBy(*key)
-    return hits.join(F.broadcast(state), "matches").withColumn("__i", F.row_number().over(rank)).filter(F.col("__i") <= F.col("need")).select(*key, "matches")
+    last = before.filter(F.col("before") < goal).orderBy("matches").limit(1).select("matches", F.ceil((goal - F.col("before")) / F.col("matches")).alias("need")).first()
+    if last is None:
+        return hits.select(*key, "matches")
+    whole = hits.filter(F.col("matches") > last.matches).select(*key, "matches")
+    return whole.unionAll(first_by_key(hits.filter(F.col("matches") == last.matches).select(*key, "matches"), key, last.need))
+
+
+def first_by_key(rows: DataFrame, key: list[str], n: int) -> DataFrame:
+    """The n first rows by key: rows are numbered within ranges of the key, and a range's number starts where the ranges before it end."""
+    number = F.monotonically_increasing_id()
+    placed = stored(rows.repartitionByRange(*key).sortWithinPartitions(*key).withColumn("__n", number), "by-key")
+    part, at = F.shiftright("__n", 33), F.col("__n").bitwiseAND(F.lit((1 << 33) - 1))
+    sizes = placed.groupBy(part.alias("__p")).agg(F.count(F.lit(1)).alias("__c"))
+    starts = sizes.select("__p", (F.sum("__c").over(Window.orderBy("__p")) - F.col("__c")).alias("__s"))  # a row a partition
+    return placed.join(F.broadcast(starts), part == F.col("__p")).filter(at + F.col("__s") < n).select(rows.columns)

@@ -28,13 +28,19 @@ def rank_score(selectivity: Column, cost: Column, rank: str = "rejection") -> Co
     raise ValueError(f"unknown rank {rank!r}")
 
 
-def greedy_order(chances: dict[str, float], models: dict[str, dict[str, float]], rank: str = "rejection") -> tuple[str, ...]:
-    """Clauses position by position, the best score first, ties by name. ``models`` gives each clause's models and their cost; a model that an earlier clause has run costs nothing more."""
+def greedy_order(chances: dict[str, float], models: dict[str, dict[str, float]], rank: str = "rejection", by_blob: dict[str, float] | None = None, on_blobs: set[str] = frozenset()) -> tuple[str, ...]:
+    """Clauses position by position, the best score first, ties by name.
+
+    ``models`` gives each clause's models and their cost; one that an earlier clause has run costs nothing more. Where all models still to
+    come after a clause are ``on_blobs``, its chance is that of a blob (``by_blob``), else that of a row.
+    """
     left, done, out = dict(chances), set(), []
     while left:
 
         def score(name: str) -> float:
-            p, cost = min(max(left[name], 0.0), 1.0), sum(c for m, c in models[name].items() if m not in done)
+            later = {m for other in left if other != name for m in models[other]} - done - set(models[name])
+            p = by_blob[name] if by_blob and later <= set(on_blobs) else left[name]
+            p, cost = min(max(p, 0.0), 1.0), sum(c for m, c in models[name].items() if m not in done)
             if rank == "product":
                 return p * cost
             if rank != "rejection":

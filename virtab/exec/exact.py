@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import portable
+from ..mappers.models import cost_of
 from ..memo.store import Memo
 from ..model.graph import plan_models
 from ..model.schema import Mapping, Schema, split_name
@@ -169,74 +170,82 @@ def clause_name(c: frozenset) -> str:
 
 
 def _pilot(q: Query, g: Generator, blobs: DataFrame, clauses: dict[str, frozenset]) -> DataFrame:
-    """The pilot blobs, with a column per clause: does any row of the blob pass?"""
+    """The pilot blobs, with two columns per clause: the share of the blob's rows that pass, and whether any does."""
     key = list(q.base().key)
     out = blobs
     for i, c in enumerate(clauses.values()):
         flow = Flow(g, q.base().name, blobs)
         for m in clause_models(q.schema, c):
             flow.apply(m)
-        passed = flow.rows.withColumn("__p", F.coalesce(clause_expr(c, flow.column), F.lit(False)))
-        out = out.join(passed.groupBy(*key).agg(F.bool_or("__p").alias(f"__p{i}")), key, "left")
+        passed = flow.rows.withColumn("__p", F.coalesce(clause_expr(c, flow.column), F.lit(False)).cast("double"))
+        out = out.join(passed.groupBy(*key).agg(F.sum("__p").alias(f"__s{i}"), F.count(F.lit(1)).alias(f"__n{i}"), F.max("__p").alias(f"__b{i}")), key, "left")
     return out
 
 
-def run_adaptive(q: Query, g: Generator, groups: Column | None = None, scores: dict[str, Column] | None = None, pilot: int = 200, seed: int = 0, rank: str = "rejection", costs: dict[str, float] | None = None) -> tuple[DataFrame, AdaptivePlan]:
+def _chance(hits: Column, of: Column, seen: DataFrame, score: Column | None) -> Column:
+    """The chance of a clause as an expression of a blob's group, or as a monotone step of its score, from what the pilot saw.
+
+    A group's rate is drawn to that of all by the weight of one row.
+    """
+    if score is not None:
+        return step_column(score.cast("double"), calibrated(seen.select(score.cast("double").alias("score"), (hits / of).alias("truth")), "score", "truth"))
+    by = seen.groupBy("__group").agg(F.sum(hits).alias("s"), F.sum(of).alias("n")).collect()  # a row per group of the pilot
+    whole = (sum(r.s for r in by) + 0.5) / (sum(r.n for r in by) + 1)
+    out = F.lit(float(whole))
+    for r in by:
+        out = F.when(F.col("__group").eqNullSafe(F.lit(r["__group"])), F.lit(float((r.s + whole) / (r.n + 1)))).otherwise(out)
+    return out
+
+
+def run_adaptive(q: Query, g: Generator, groups: Column | None = None, scores: dict[str, Column] | None = None, pilot: int = 200, seed: int = 0, rank: str = "rejection", objective: str = "dollars") -> tuple[DataFrame, AdaptivePlan]:
     """Each blob's clauses in the order that its own chances and prices make best.
 
     A pilot of hash-sampled blobs runs every clause; what it bought is remembered, so the full run does not buy it again. The chance
-    that a blob passes a clause comes from the pilot: by ``groups`` (an expression of few values over stored columns), or by a
-    monotone step of the clause's proxy in ``scores``. A clause costs its models' calls a blob times their prices;
-    models that an earlier clause of the order has run cost nothing more. Models run only on the rows that reach them: blobs
-    of one order go through its clauses one by one, each on the rows the former left.
+    that a clause passes comes from the pilot: by ``groups`` (an expression of few values over stored columns), or by a
+    monotone step of the clause's proxy in ``scores``. It is the share of passing rows where models to come run on rows, and that of
+    blobs with a passing row where they run on blobs. A clause costs its models' calls a blob, as the pilot took them, times
+    their prices, or their profiled seconds with the objective ``throughput``; models that an earlier clause has run cost nothing more.
+    Blobs of one order go through its clauses one by one, each model on the rows the former clauses left.
     """
     from ..approx.sampling import sample_blobs
 
     own = remembering(g)
     spark = q.base().rows.sparkSession
+    key = list(q.base().key)
     clauses = {clause_name(c): c for c in q.clauses()}
     names = list(clauses)
     rows = q.survivors().withColumn("__group", (groups if groups is not None else F.lit("")).cast("string"))
-    before = g.ledger.calls()
-    sampled = stored(sample_blobs(rows, list(q.base().key), pilot, seed), "pilot")
+    before, old = g.ledger.calls(), len(g.ledger.rows)
+    sampled = stored(sample_blobs(rows, key, pilot, seed), "pilot")
     seen = stored(_pilot(q, own, sampled, clauses), "pilot-passes")
     n = max(1, sampled.count())
     calls: dict[str, float] = {}
-    for r in g.ledger.rows:
+    for r in g.ledger.rows[old:]:
         calls[r[1]] = calls.get(r[1], 0.0) + r[2] / n
     pilot_calls = g.ledger.calls() - before
-    chances = {}
-    hits = [F.sum(F.coalesce(F.col(f"__p{i}"), F.lit(False)).cast("double")).alias(f"s{i}") for i in range(len(names))]
-    by = seen.groupBy("__group").agg(F.count(F.lit(1)).alias("n"), *hits).collect()  # a row per group of the pilot
-    for i, name in enumerate(names):
-        if scores and name in scores:
-            judged = seen.select(scores[name].cast("double").alias("score"), F.coalesce(F.col(f"__p{i}"), F.lit(False)).alias("truth"))
-            chances[name] = step_column(scores[name].cast("double"), calibrated(judged, "score", "truth"))
-            continue
-        whole = (sum(r[f"s{i}"] for r in by) + 0.5) / (n + 1)
-        chance = F.lit(whole)
-        for r in by:  # a group's own rate, drawn to the whole's by the weight of one blob
-            chance = F.when(F.col("__group").eqNullSafe(F.lit(r["__group"])), F.lit((r[f"s{i}"] + whole) / (r.n + 1))).otherwise(chance)
-        chances[name] = chance
-    price = lambda m: float(costs[m.name]) if costs and m.name in costs else float(m.price.per_call or 0) * calls.get(m.name, 1.0)
-    models = {name: {m.name: price(m) for m in clause_models(q.schema, c)} for name, c in clauses.items()}
+    unit = {m.name: cost_of(m, objective, lambda m=m: own.inputs(m, own.materialize([c for c in m.inputs if split_name(c)[0] in q.schema.virtuals], sampled.select(q.base().rows.columns), q.base().name))) for c in clauses.values() for m in clause_models(q.schema, c)}
+    models = {name: {m.name: unit[m.name] * calls.get(m.name, 1.0) for m in clause_models(q.schema, c)} for name, c in clauses.items()}
+    on_blobs = {m for m in unit if set(own.input_keys(q.schema.mappings[m])) <= set(key)}
+    one, score = F.lit(1.0), lambda name: (scores or {}).get(name)
+    by_row = {name: _chance(F.col(f"__s{i}"), F.col(f"__n{i}").cast("double"), seen, score(name)) for i, name in enumerate(names)}
+    by_blob = {name: _chance(F.col(f"__b{i}"), one, seen, score(name)) for i, name in enumerate(names)}
     # a chance takes a value per group or step, so there are few different rows of them: each has its order
-    at = [f"__c{i}" for i in range(len(names))]
-    judged = rows.withColumns({c: chances[name] for c, name in zip(at, names)})
-    found = [tuple(r) for r in judged.select(*at).distinct().collect()] if names else [()]
-    best = {v: greedy_order(dict(zip(names, v)), models, rank) for v in found}
+    at = [f"__c{i}" for i in range(2 * len(names))]
+    judged = rows.withColumns(dict(zip(at, [*by_row.values(), *by_blob.values()]))) if names else rows
+    found = [tuple(r) for r in judged.select(*at).distinct().collect()] if names else []
+    best = {v: greedy_order(dict(zip(names, v)), models, rank, dict(zip(names, v[len(names) :])), on_blobs) for v in found}
     orders = sorted(set(best.values()))
-    if names:
-        table = spark.createDataFrame([(*v, orders.index(o)) for v, o in best.items()], ", ".join(f"`{c}` double" for c in at) + ", `__order` int") if best else None
-        judged = judged.join(F.broadcast(table), at) if best else judged.withColumn("__order", F.lit(0))
+    if best:
+        table = spark.createDataFrame([(*v, orders.index(o)) for v, o in best.items()], ", ".join(f"`{c}` double" for c in at) + ", `__order` int")
+        judged = judged.join(F.broadcast(table), at)
     else:
         judged = judged.withColumn("__order", F.lit(0))
     part, out = Query(q.schema, q.columns, q.where), None
     for i, o in enumerate(orders or [tuple(names)]):
-        mine = judged.filter(F.col("__order") == i).drop("__order", "__group", *at)
+        mine = judged.filter(F.col("__order") == i).select(q.base().rows.columns)
         got, _ = run_on(part, mine, own, clauses=[clauses[n] for n in o])
         out = got if out is None else out.unionAll(got)
-    return out, AdaptivePlan(clauses, chances, calls, orders, pilot_calls)
+    return out, AdaptivePlan(clauses, by_row, calls, orders, pilot_calls)
 
 
 def best_static(q: Query) -> tuple[list[frozenset], Decimal]:
@@ -306,46 +315,59 @@ def run_on(q: Query, blobs: DataFrame, g: Generator, order: str = "cost_asc", cl
 
 
 def estimate_cost(q: Query, sample: int = 200, confidence: float = 0.95, seed: int = 0, order: str = "cost_asc") -> dict:
-    """Mean dollars a blob over a sample, scaled: estimate, limits, and the estimate per model. Costs the sample's calls only."""
+    """Mean dollars a blob over a sample, scaled: estimate, limits, and the estimate per model. Costs the sample's calls only.
+
+    The markers of the sample's runs tell what each blob took; limits are Student's over blobs, with the correction for a finite population.
+    """
+    from ..approx.intervals import student
     from ..approx.sampling import sample_blobs
 
-    base = q.base()
+    key = list(q.base().key)
     rows = q.survivors()
     total = rows.count()
-    parts: list[float] = []
-    per_model: dict[str, Decimal] = {}
     n = min(sample, total)
-    groups = 4
-    blobs = sample_blobs(rows, list(base.key), n, seed).withColumn("__g", F.pmod(portable(list(base.key), seed + 1), F.lit(groups)))
-    for i in range(groups):
-        g = Generator(q.schema)
-        some = blobs.filter(F.col("__g") == i).drop("__g")
-        size = some.count()
-        if not size:
-            continue
-        run_on(q, some, g, order)
-        parts.append(float(g.ledger.dollars()) / size)
-        for r in g.ledger.rows:
-            per_model[r[1]] = per_model.get(r[1], Decimal(0)) + r[4]
-    from statistics import NormalDist, fmean, stdev
-
-    mean = float(sum(per_model.values())) / max(1, n)
-    half = NormalDist().inv_cdf(0.5 + confidence / 2) * (stdev(parts) / len(parts) ** 0.5 if len(parts) > 1 else 0.0)
-    return {"estimate": mean * total, "low": max(0.0, mean - half) * total, "high": (mean + half) * total, "blobs": n, "total": total, "models": {k: float(v) / max(1, n) * total for k, v in per_model.items()}, "centre": fmean(parts) * total if parts else 0.0}
+    g = remembering(Generator(q.schema))
+    blobs = stored(sample_blobs(rows, key, n, seed), "cost-sample")
+    run_on(q, blobs, g, order)
+    per_model: dict[str, Decimal] = {}
+    for r in g.ledger.rows:
+        per_model[r[1]] = per_model.get(r[1], Decimal(0)) + r[4]
+    paid = blobs.select(*key, F.lit(0.0).alias("__d"))
+    for name in per_model:
+        m = q.schema.mappings[name]
+        calls = g.ledger.calls(name)
+        if calls:
+            inputs = blobs.select(*key).limit(0) if set(g.input_keys(m)) <= set(key) else None
+            kinds = inputs if inputs is not None else rows.sparkSession.createDataFrame([], q.schema.virtuals[m.target].columns)
+            marks = g.memo.marks(m, kinds, g.input_keys(m))
+            paid = paid.unionAll(marks.select(*key, F.lit(float(per_model[name]) / calls).alias("__d")))
+    each = paid.groupBy(*key).agg(F.sum("__d").alias("d"))
+    s = each.agg(F.coalesce(F.sum("d"), F.lit(0.0)).alias("s"), F.coalesce(F.var_samp("d"), F.lit(0.0)).alias("v"), F.count(F.lit(1)).alias("n")).first()
+    mean = s.s / max(1, n)
+    half = student(confidence, max(1, n - 1)) * (s.v / max(1, n) * max(0.0, 1 - n / max(1, total))) ** 0.5
+    return {"estimate": mean * total, "low": max(0.0, mean - half) * total, "high": (mean + half) * total, "blobs": n, "total": total, "models": {k: float(v) / max(1, n) * total for k, v in per_model.items()}}
 
 
 def explain_cost(q: Query, generator: Generator) -> list[tuple[str, int, Decimal]]:
-    """Without running a model: inputs that a filtered run would newly pay at the first level, by memo counts."""
+    """Without running a model: inputs that a filtered run would newly pay, by memo counts; -1 where they are not known.
+
+    At the first level that is the stored inputs that no marker names. Below it, inputs are rows that other models make: known where the memo holds
+    the parent's results for every blob, and then counted from them.
+    """
     out = []
     keys = list(q.base().key)
     base = q.survivors()
+    have: dict[str, DataFrame] = {q.base().name: base}
     for m in plan_models(q.schema, set(q.columns) | {c for x in q.clauses() for c in clause_columns(x)}):
         ks = generator.input_keys(m)
-        if set(ks) <= set(keys):
-            names = list(dict.fromkeys(split_name(c)[1] for c in m.inputs))
-            inputs = base.select(*names).dropDuplicates(list(ks))
-            left = generator.memo.missing(m, inputs, ks).count() if generator.memo else inputs.count()
-            out.append((m.name, left, (m.price.per_call or Decimal(0)) * left))
-        else:
+        tables = {split_name(c)[0] for c in m.inputs}
+        if not tables <= set(have):
             out.append((m.name, -1, Decimal(0)))
+            continue
+        inputs = generator.inputs(m, have) if len(tables) > 1 or not set(ks) <= set(keys) else base.select(*dict.fromkeys(split_name(c)[1] for c in m.inputs)).dropDuplicates(list(ks))
+        left = generator.memo.missing(m, inputs, ks).count() if generator.memo else inputs.count()
+        out.append((m.name, left, (m.price.per_call or Decimal(0)) * left))
+        if not left and generator.memo:
+            known = generator.memo.read(m, generator.output_schema(m, inputs)).join(base.select(*keys), [k for k in keys if k in ks], "left_semi")
+            generator.merge(have, m, known)
     return out

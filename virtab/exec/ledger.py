@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, field
 from decimal import Decimal
 
@@ -22,6 +23,7 @@ class Ledger:
     """Rows (run, model, calls, batches, dollars); calls come from committed markers or counts, never from accumulators."""
 
     rows: list[tuple[str, str, int, int, Decimal]] = field(default_factory=list)
+    began: float = field(default_factory=time.monotonic)
 
     def add(self, m: Mapping, calls: int, run: str = "", units: Decimal | None = None) -> None:
         price = (m.price.per_call or Decimal(0)) * calls + (m.price.per_unit or Decimal(0)) * (units or 0)
@@ -33,6 +35,10 @@ class Ledger:
     def dollars(self) -> Decimal:
         return sum((r[4] for r in self.rows), Decimal(0))
 
+    def service_dollars(self, per_hour: Decimal, machines: int = 1) -> Decimal:
+        """What the machines cost since the ledger was opened: a line of its own, never part of ``dollars``."""
+        return Decimal(str(time.monotonic() - self.began)) / 3600 * per_hour * machines
+
     def frame(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.rows, "run string, model string, calls long, batches long, dollars decimal(18,8)").groupBy("model").agg({"calls": "sum", "batches": "sum", "dollars": "sum"}).selectExpr("model", "`sum(calls)` as calls", "`sum(batches)` as batches", "`sum(dollars)` as dollars")
 

@@ -110,5 +110,19 @@ class Generator:
         have[t] = out if t not in have else have[t].join(out, list(self.input_keys(m)), "inner" if m.cardinality == "one" else "left")
 
 
+def count_calls(schema: Schema, columns: Iterable[str], blobs: DataFrame | None = None, base: str | None = None) -> Ledger:
+    """What generating the columns for the blobs (all of them by default) would be charged, by counting the inputs of each model."""
+    g = Generator(schema)
+    have: dict[str, DataFrame] = {n: b.rows for n, b in (*schema.bases.items(), *schema.metas.items())}
+    if blobs is not None:
+        have[base or next(iter(schema.bases))] = blobs
+    for m in plan_models(schema, columns):
+        inputs = g.inputs(m, have)
+        g.ledger.add(m, inputs.count(), "", g._units(m, inputs))
+        kinds = g.output_schema(m, inputs)
+        g.merge(have, m, m.model.run(inputs, g.input_keys(m), m.batch).select(*[F.col(f.name).cast(f.dataType) for f in kinds]))
+    return g.ledger
+
+
 def materialize(schema: Schema, columns: Iterable[str], blobs: DataFrame | None = None, memo: Memo | None = None, ledger: Ledger | None = None) -> dict[str, DataFrame]:
     return Generator(schema, memo, ledger).materialize(columns, blobs)

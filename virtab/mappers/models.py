@@ -143,7 +143,7 @@ class RestModel:
 
 def profile(mapping, inputs: DataFrame, n: int = 20) -> float:
     """Mean seconds a call takes, over n input rows: the price of a model that has none."""
-    keys = tuple(c.split(".")[1] for c in mapping.inputs)
+    keys = tuple(dict.fromkeys(c.split(".")[1] for c in mapping.inputs))
     some = inputs.limit(n).cache()
     count = some.count()
     began = time.time()
@@ -151,3 +151,30 @@ def profile(mapping, inputs: DataFrame, n: int = 20) -> float:
     took = time.time() - began
     some.unpersist()
     return took / max(1, count)
+
+
+_profiled: dict[tuple[str, str], float] = {}
+
+
+def cost_of(mapping, objective: str = "dollars", inputs: Callable[[], DataFrame] | None = None, n: int = 20) -> float:
+    """What orders weigh a call with: the user's price, or for ``throughput`` (and where there is no price) the mean seconds of a few calls.
+
+    Seconds are measured once for a model and its version, and kept. ``inputs`` makes input rows; it is only called to measure.
+    """
+    if objective not in ("dollars", "throughput"):
+        raise ValueError(f"unknown objective {objective!r}")
+    if objective == "dollars" and (mapping.price.per_call is not None or mapping.price.per_unit is not None):
+        return float(mapping.price.per_call or 0)
+    at = (mapping.fingerprint, ",".join(mapping.inputs))
+    if at not in _profiled:
+        if inputs is None:
+            return 0.0
+        _profiled[at] = profile(mapping, inputs(), n)
+    return _profiled[at]
+
+
+def spread(inputs: DataFrame, batch: int, objective: str, parallelism: int) -> DataFrame:
+    """Input rows dealt to tasks: ``throughput`` to as many as run at once, ``dollars`` to no more than there are full batches, as a service bills each batch."""
+    if objective == "throughput":
+        return inputs.repartition(parallelism)
+    return inputs.coalesce(max(1, min(parallelism, -(-inputs.count() // max(1, batch)))))

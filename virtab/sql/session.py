@@ -5,9 +5,9 @@ from __future__ import annotations
 import re
 from decimal import Decimal
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 
-from ..approx.aggregate import approx_agg
+from ..approx.aggregate import approx_agg, approx_groups
 from ..approx.sampling import sample_blobs
 from ..exec.ledger import Ledger
 from ..exec.materialize import Generator
@@ -17,10 +17,12 @@ from ..model.graph import plan_models
 from ..model.schema import BaseTable, Schema
 from ..plans.analyze import Demand, demand, mentioned
 from ..session import shared_path
-from .grammar import TargetError, split_targets
+from .grammar import TargetError, Targets, split_targets
 
 _AGG = re.compile(r"^\s*select\s+(avg|sum|count|min|max|count\s*\(\s*distinct)\s*\(?\s*([\w*.]+)\s*\)\s*(?:as\s+\w+\s*)?from\s+(\w+)(?:\s+where\s+(.*))?\s*$", re.I | re.S)
 
+_GROUPED = re.compile(r"^\s*select\s+(\w+)\s*,\s*(avg|sum|count)\s*\(\s*([\w*.]+)\s*\)\s*(?:as\s+\w+\s*)?from\s+(\w+)(?:\s+where\s+(.*?))?\s+group\s+by\s+(\w+)\s*$", re.I | re.S)
+
 
 class VirtualSession:
     """Runs SQL text over stored and virtual tables; the caller never names a model."""
@@ -28,13 +30,18 @@ class VirtualSession:
     def __init__(self, spark: SparkSession, schema: Schema, memo: Memo | None = None):
         self.spark, self.schema, self.memo = spark, schema.validate(), memo
         self.ledger = Ledger()
+        self.proxies: dict[str, dict] = {}
+
+    def proxy(self, base: str, groups: Column | None = None, size: Column | None = None, scored: DataFrame | None = None) -> None:
+        """What steers selections over a base: groups and sizes of blobs, whose rates a pilot buys, or a table (key, score)."""
+        self.proxies[base] = {"groups": groups, "size": size, "scored": scored}
 
     def sql(self, text: str, max_dollars: Decimal | None = None, seed: int = 0) -> DataFrame:
         query, targets = split_targets(text)
         if targets.error is not None:
             return self._approximate(query, targets.error, targets.confidence, targets.spend or max_dollars, seed)
         if targets.recall is not None or targets.precision is not None:
-            raise TargetError("recall and precision targets need a proxy: use virtab.approx.selection")
+            return self._select(query, targets, seed)
         if max_dollars is not None or targets.spend is not None:
             self._guard(query, min(x for x in (max_dollars, targets.spend) if x is not None))
         return self._exact(query)
@@ -115,14 +122,42 @@ class VirtualSession:
                 return rows
             n *= growth
 
+    def _select(self, text: str, targets: Targets, seed: int) -> DataFrame:
+        """Rows of the text that lie in a set of blobs which meets the target. The text is a plain selection that gives the base's key."""
+        from ..approx.select_query import approx_select
+
+        want = demand(self.spark, self.schema, text)
+        bases = self._bases(want)
+        if not want.monotone or len(bases) != 1:
+            raise TargetError("RECALL and PRECISION take a plain selection of rows that start from one base")
+        base = bases[0]
+        if base.name not in self.proxies:
+            raise TargetError(f"RECALL and PRECISION need a proxy: tell it with session.proxy({base.name!r}, groups, size)")
+        g = Generator(self.schema, self.memo or Memo(self.spark, shared_path(self.spark, "select-memo")), self.ledger)
+
+        def rows_of(blobs: DataFrame) -> DataFrame:
+            have = generate(g, want, {base.name: base.rows.join(blobs, list(base.key), "left_semi")})
+            out = self._over(declared(self.schema, have, self._mentioned(text)), text)
+            if not set(base.key) <= set(out.columns):
+                raise TargetError(f"the text must give {', '.join(base.key)}, so that its rows are known by blob")
+            return out
+
+        got = approx_select(base.rows, list(base.key), rows_of, self.ledger, targets.recall, targets.precision, targets.confidence, seed=seed, **self.proxies[base.name])
+        return got.rows
+
     def _approximate(self, text: str, error: float, confidence: float, spend: Decimal | None, seed: int) -> DataFrame:
         from pyspark.sql import functions as F
 
         from ..exec.ledger import Budget
 
         m = _AGG.match(text)
+        if not m and (m := _GROUPED.match(text)) and m[1].lower() == m[6].lower():
+            g = Generator(self.schema, self.memo, self.ledger)
+            column = m[3].split(".")[-1]
+            got, _ = approx_groups(self.schema, m[4], m[2].lower(), None if column == "*" else column, [m[1]], error, confidence, F.expr(m[5]) if m[5] else None, g, seed=seed, budget=Budget(dollars=spend))
+            return got
         if not m:
-            raise TargetError("WITHIN takes one aggregate of one virtual table, with an optional filter")
+            raise TargetError("WITHIN takes one aggregate of one virtual table, with an optional filter, alone or by one column")
         agg, column, name, where = m[1].lower(), m[2].split(".")[-1], m[3], m[4]
         value = None if column == "*" else column
         g = Generator(self.schema, self.memo, self.ledger)
