@@ -97,7 +97,7 @@ def test_coverage_and_bias_on_documents(spark):
     from virtab.operators.virtual import coverage_over_seeds
 
     r = coverage_over_seeds(spark, SF).first()
-    assert r.seeds == 40 and r.coverage >= 0.85 and abs(r.bias) < 0.03 * r.truth and abs(r.truth - 257.0126) < 1e-3
+    assert r.seeds == 200 and r.coverage >= 0.85 and abs(r.bias) < 0.03 * r.truth and abs(r.truth - 257.0126) < 1e-3
 
 
 def test_non_linear_aggregates_are_rejected(spark):
@@ -237,6 +237,11 @@ def test_nearest_in_blocks_and_every_50th(spark):
     for r in nearest(few, rows, "vec_id", "embedding", 3, most_queries=7).orderBy("query", "rank").collect():
         got.setdefault(r["query"], []).append(r.neighbour)
     assert got == {q: brute(q) for q in m if q < 30}
-    found = QUERIES["vector_nearest_every_50th"](spark, TINY).collect()
+    # copies of one vector, more than a task keeps, and a query among them
+    twins = rows.unionAll(spark.createDataFrame([(10_000 + i, list(map(float, m[3]))) for i in range(40)], rows.schema)).repartition(3)
+    close = nearest(rows.filter("vec_id = 3"), twins, "vec_id", "embedding", 5).orderBy("rank").collect()
+    assert [r.neighbour for r in close] == [10_000 + i for i in range(5)] and {r.distance for r in close} == {0.0}
+    assert nearest(rows.limit(0), rows, "vec_id", "embedding", 5).count() == 0 and nearest(few, rows.limit(0), "vec_id", "embedding", 5).count() == 0
+    found = QUERIES["vector_nearest"](spark, TINY).collect()
     assert {r["query"] for r in found} == {q for q in m if q % 50 == 0} and len(found) == 5 * len({r["query"] for r in found})
     assert all(r.neighbour == brute(r["query"])[r["rank"] - 1] for r in found if r["rank"] <= 3)

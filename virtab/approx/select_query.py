@@ -50,7 +50,7 @@ class Selected:
     calls: int
 
 
-def approx_select(base: DataFrame, key: list[str], rows_of: Callable[[DataFrame], DataFrame], ledger: Ledger, recall: float | None = None, precision: float | None = None, confidence: float = 0.95, draws: int = 300, pilot: int = 200, seed: int = 0, groups: Column | None = None, size: Column | None = None,
+def approx_select(base: DataFrame, key: list[str], rows_of: Callable[[DataFrame], DataFrame], ledger: Ledger, recall: float | None = None, precision: float | None = None, confidence: float = 0.95, draws: int = 300, pilot: int = 50, seed: int = 0, groups: Column | None = None, size: Column | None = None,
                   scored: DataFrame | None = None, with_rows: bool = True, **options) -> Selected:
     """``rows_of`` generates the matching rows of given blobs, with their key; results are remembered by its generator, so blobs of the pilot and the draw are not bought again."""
     if (recall is None) == (precision is None):

@@ -21,7 +21,7 @@ def _price(m: Mapping):
 
 
 def order_models(schema: Schema, want: Demand) -> list[tuple[Mapping, list[Use]]]:
-    """Needed models with the uses that need them, parents first; of those ready, ancestors of filtered tables, then the cheaper."""
+    """Needed models with the uses that need them, parents first; of those ready, ancestors of filtered tables, at equal price those of one row a blob, whose filter rejects whole blobs."""
     needs: dict[str, list[Use]] = {}
     first: dict[str, float] = {}
     for u in want.uses:
@@ -36,7 +36,7 @@ def order_models(schema: Schema, want: Demand) -> list[tuple[Mapping, list[Use]]
     left = dict(needs)
     while left:
         ready = [n for n in left if not parents_of(schema, schema.mappings[n]) & set(left)]
-        n = min(ready, key=lambda n: (first.get(n, float("inf")), float(_price(schema.mappings[n])), n))
+        n = min(ready, key=lambda n: (first.get(n, float("inf")), schema.mappings[n].cardinality == "many", float(_price(schema.mappings[n])), n))
         out.append((schema.mappings[n], left.pop(n)))
     return out
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -10,17 +11,21 @@ from pyspark.sql import functions as F
 
 from ..approx import sampling, selection
 from ..approx.aggregate import aggregate_over
-from ..exec.exact import Query, best_static, limit_query, run_exact
+from ..approx.select_query import pilot_score
+from ..exec.exact import Query, best_static, limit_query, remembering, run_exact, run_on
 from ..exec.ledger import MEMO_FETCH, Ledger
 from ..exec.materialize import Generator
 from ..memo.store import Memo
 from ..plans.predicate import Atom
 from ..proxy import index
-from ..session import shared_path, table
+from ..session import shared_path, stored, table
 from ..workloads import analogues as wl
 from . import twins as t
 from .registry import query
-from .virtual import LIGHT_BLUE, SEED, _paper_proxy, _per_row
+from .virtual import COST_CTE, LIGHT_BLUE, PILOT, SEED, VISION, _papers_score, _per_row
+
+
+RECALL_SEEDS = 200
 
 
 @query()
@@ -29,37 +34,41 @@ def recall_over_seeds(spark: SparkSession, sf: str) -> DataFrame:
 
     Draws and their judgement run over all blobs, the seed being a column; the drawn triples and a count per cutoff reach the driver.
     """
-    base, matches = _paper_proxy(spark, sf)
-    path = shared_path(spark, "scores")
-    base.join(matches, "doc_id").select("doc_id", F.col("score").cast("double").alias("score"), F.col("matches").cast("double").alias("matches")).write.parquet(path)
-    rows = spark.read.parquet(path)
+    base, matches = _papers_score(spark, sf)
+    rows = stored(base.join(matches, "doc_id").select("doc_id", F.col("score").cast("double").alias("score"), F.col("matches").cast("double").alias("matches")), "scores")
     whole = rows.agg(F.count(F.lit(1)).alias("blobs"), F.sum(F.sqrt("score")).alias("roots"), F.sum("matches").alias("hits")).first()
     weight = sampling.mixed_weight(F.col("score"), whole.roots or 0.0, whole.blobs, 0.5)
     unit = F.shiftrightunsigned(F.xxhash64("doc_id", "seed"), 11) / F.lit(float(1 << 53))
-    seeds = rows.withColumn("seed", F.explode(F.sequence(F.lit(0), F.lit(39)))).withColumn("unit", unit)
+    seeds = rows.withColumn("seed", F.explode(F.sequence(F.lit(0), F.lit(RECALL_SEEDS - 1)))).withColumn("unit", unit)
     cuts = {}
     for n in (100, 300):
         pi = F.least(F.lit(1.0), n * weight)
         drawn = seeds.withColumn("pi", pi).filter("unit < pi").select("seed", "score", "matches", "pi").toPandas()
-        for seed in range(40):
+        for seed in range(RECALL_SEEDS):
             sample = drawn.loc[drawn["seed"] == seed, ["score", "matches", "pi"]].to_numpy(float)
             for c in selection.CORRECTIONS:
                 cuts[n, c, seed] = selection.choose_cutoff(sample, 0.75, 0.95, c)[0]
     # each blob falls between two neighbouring cutoffs: sums from the top down give what lies at or above each
     steps = sorted(set(cuts.values()))
-    level = F.size(F.filter(F.array(*map(F.lit, steps)), lambda x: x <= F.col("score")))
-    at = {r.level: r for r in rows.groupBy(level.alias("level")).agg(F.count(F.lit(1)).alias("blobs"), F.sum("matches").alias("hits")).collect()}
+    edges = np.array(steps)
+
+    @F.pandas_udf("int")
+    def level(scores: pd.Series) -> pd.Series:
+        return pd.Series(np.searchsorted(edges, scores.to_numpy(), side="right"))
+
+    at = {r.level: r for r in rows.groupBy(level("score").alias("level")).agg(F.count(F.lit(1)).alias("blobs"), F.sum("matches").alias("hits")).collect()}
     above, blobs, hits = {}, 0, 0.0
     for i in range(len(steps), 0, -1):
         if i in at:
             blobs, hits = blobs + at[i].blobs, hits + at[i].hits
-        above[steps[i - 1]] = (blobs, hits)
+        above[i] = (blobs, hits)
+    number = {x: i + 1 for i, x in enumerate(steps)}
     out = []
     for n in (100, 300):
         for c in selection.CORRECTIONS:
-            got = [above[cuts[n, c, seed]] for seed in range(40)]
-            out.append((n, c, sum(h >= 0.75 * whole.hits for _, h in got) / 40, sum(b for b, _ in got) / 40))
-    return spark.createDataFrame(out, "drawn int, correction string, met double, mean_blobs double")
+            got = [above[number[cuts[n, c, seed]]] for seed in range(RECALL_SEEDS)]
+            out.append((n, c, sum(h >= 0.75 * whole.hits for _, h in got) / RECALL_SEEDS, sum(b for b, _ in got) / RECALL_SEEDS, RECALL_SEEDS))
+    return spark.createDataFrame(out, "drawn int, correction string, met double, mean_blobs double, seeds int")
 
 
 @query("select 'capped' as how, true as flagged union all select 'uncapped', true")
@@ -96,14 +105,14 @@ def memo_stats(spark: SparkSession, sf: str) -> DataFrame:
     return spark.createDataFrame([("detect", st["runs"], st["inputs"])], "model string, runs int, inputs long")
 
 
-@query()
+@query(f"{COST_CTE} select frames + lit + lit_objs as calls, round((frames + lit + lit_objs) * {VISION}, 5)::double as bought, round((frames + lit + lit_objs) * 0.00000101388, 8)::double as fetched from n")
 def memo_fetch_cost(spark: SparkSession, sf: str) -> DataFrame:
     """Dollars of fetching every remembered result once, beside buying it: reported, never planned with."""
     _, ledger = run_exact(Query(wl.street(spark, sf), ("colours.blob_id", "colours.object_id"), LIGHT_BLUE), "ordered")
-    return spark.createDataFrame([(ledger.calls(), float(ledger.dollars()), float(MEMO_FETCH * ledger.calls()))], "calls long, bought double, fetched double")
+    return spark.createDataFrame([(ledger.calls(), round(float(ledger.dollars()), 5), round(float(MEMO_FETCH * ledger.calls()), 8))], "calls long, bought double, fetched double")
 
 
-@query()
+@query(f"select least(100, count(*)) as representatives, least(100, count(*)) as calls, round(least(100, count(*)) * {VISION}, 5)::double as dollars from embeddings")
 def index_build_cost(spark: SparkSession, sf: str) -> DataFrame:
     """Calls that building an index takes: the models run on representatives only, kept apart from query cost."""
     s = wl.gallery(spark, sf)
@@ -111,33 +120,40 @@ def index_build_cost(spark: SparkSession, sf: str) -> DataFrame:
     ledger = Ledger()
     ids = spark.createDataFrame([(int(i),) for i in reps["vec_id"]], "vec_id long")
     Generator(s, None, ledger).materialize(["traits.trait"], s.bases["images"].rows.join(F.broadcast(ids), "vec_id", "left_semi"))
-    return spark.createDataFrame([(len(reps), ledger.calls(), float(ledger.dollars()))], "representatives long, calls long, dollars double")
+    return spark.createDataFrame([(len(reps), ledger.calls(), round(float(ledger.dollars()), 5))], "representatives long, calls long, dollars double")
 
 
 @query()
 def adaptive_regret(spark: SparkSession, sf: str) -> DataFrame:
-    """Calls of each rank of the per-row order over the best static order of the two line models."""
-    rows = {rank: _per_row(spark, sf, rank).agg(F.sum(F.size("tried")).alias("c")).first().c for rank in ("product", "rejection")}
-    all_rows = wl.scored_lines(spark, sf).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("score") > 0.5).alias("p"), F.count_if("has_un").alias("m")).first()
-    best = all_rows.n + min(all_rows.p, all_rows.m)
-    return spark.createDataFrame([(k, v, best, v / best) for k, v in rows.items()], "rank string, calls long, best_static long, regret double")
+    """Dollars of the adaptive order by each rank, its pilot included, over those of the best static order, found by trying all."""
+    q = _per_row(spark, sf)
+    best = float(best_static(q)[1])
+    paid = {rank: float(run_exact(q, "adaptive", groups=F.col("lang"), seed=SEED, pilot=PILOT, rank=rank)[1].dollars()) for rank in ("product", "rejection")}
+    return spark.createDataFrame([(k, v, best, v / best) for k, v in paid.items()], "rank string, dollars double, best_static double, regret double")
 
 
-@query()
+@query(f"{COST_CTE} select case when lit + lit_objs <= objs + blue_frames then 'scene.light then colours.colour' else 'colours.colour then scene.light' end as clauses, round(least(frames + lit + lit_objs, frames + objs + blue_frames) * {VISION}, 5)::double as dollars from n")
 def best_static_order(spark: SparkSession, sf: str) -> DataFrame:
     order, cost = best_static(Query(wl.street(spark, sf), ("colours.blob_id", "colours.object_id"), LIGHT_BLUE))
-    return spark.createDataFrame([(" then ".join(sorted(a.column for a in c)[0] for c in order), float(cost))], "clauses string, dollars double")
+    return spark.createDataFrame([(" then ".join(sorted(a.column for a in c)[0] for c in order), round(float(cost), 5))], "clauses string, dollars double")
 
 
 @query()
 def limit_by_score(spark: SparkSession, sf: str) -> DataFrame:
-    """Ten positive blocks with blobs probed by falling length, beside hash order: calls until found."""
+    """Two hundred positive lines with blobs probed by the score that a pilot bought, beside hash order: calls until found, the pilot's included."""
     s = wl.papers(spark, sf)
     q = Query(s, ("lines.doc_id", "lines.line_no"), Atom("line_sentiment.score", ">", 0.5))
-    rate = F.when(F.col("lang") == "en", 0.354).when(F.col("lang") == "de", 0.099).otherwise(0.001)
     out = []
-    for how, score in (("hash", None), ("score", rate * F.col("n_chars"))):
-        rows, ledger, blobs = limit_query(q, 200, first=8, score=score, seed=SEED)
+    for how in ("hash", "score"):
+        g = remembering(Generator(s))
+        if how == "score":
+            base = s.bases["docs"].rows
+            score = pilot_score(base, ["doc_id"], lambda b: run_on(q, base.join(b, "doc_id", "left_semi"), g)[0], F.col("lang"), F.col("n_chars"), 30, SEED)
+            ranked = stored(base.join(score, "doc_id"), "scored-docs")
+            mine = wl.papers(spark, sf)
+            mine.base("docs", ranked, ["doc_id"], ["lang", "source", "n_chars", "score"])
+            g = Generator(mine, g.memo, g.ledger)
+        rows, ledger, blobs = limit_query(Query(g.schema, q.columns, q.where), 200, first=8, score=F.col("score") if how == "score" else None, seed=SEED, generator=g)
         out.append((how, rows.count(), ledger.calls(), blobs))
     return spark.createDataFrame(out, "how string, found long, calls long, blobs int")
 

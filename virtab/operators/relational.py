@@ -422,7 +422,7 @@ def url_and_markup(spark: SparkSession, sf: str) -> DataFrame:
 
 
 KNN_SQL = """
-with q as (select vec_id as query, embedding as e from embeddings where vec_id < 20),
+with q as (select vec_id as query, embedding as e from embeddings where vec_id % 50 = 0),
 d as (select query, vec_id as neighbour, list_sum(list_transform(list_zip(embedding, e), lambda p: (p[1]::double - p[2]::double) * (p[1]::double - p[2]::double))) as dist from embeddings, q where vec_id <> query),
 r as (select *, row_number() over (partition by query order by dist, neighbour) as rank from d)
 select query, neighbour, rank, round(dist, 6) as distance from r where rank <= 5
@@ -431,16 +431,7 @@ select query, neighbour, rank, round(dist, 6) as distance from r where rank <= 5
 
 @query(KNN_SQL)
 def vector_nearest(spark: SparkSession, sf: str) -> DataFrame:
-    from ..proxy.index import nearest
-
-    v = table(spark, sf, "embeddings")
-    found = nearest(v.filter("vec_id < 20"), v, "vec_id", "embedding", 5)
-    return found.select("query", "neighbour", F.col("rank").cast("long").alias("rank"), F.round("distance", 6).alias("distance"))
-
-
-@query()
-def vector_nearest_every_50th(spark: SparkSession, sf: str) -> DataFrame:
-    """The five nearest of every vector whose id is divisible by 50."""
+    """The five nearest of every vector whose id is divisible by 50, against all vectors."""
     from ..proxy.index import nearest
 
     v = table(spark, sf, "embeddings")

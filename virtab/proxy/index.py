@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -60,24 +61,77 @@ def squared_distance(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: (x.cast("double") - y.cast("double")) * (x.cast("double") - y.cast("double"))), F.lit(0.0), lambda s, x: s + x)
 
 
-def nearest(queries: DataFrame, vectors: DataFrame, key: str, column: str, k: int, most_queries: int = 100_000) -> DataFrame:
-    """(query, neighbour, rank, distance) of the queries against all vectors.
+def nearest(queries: DataFrame, vectors: DataFrame, key: str, column: str, k: int, most_queries: int = 20_000) -> DataFrame:
+    """(query, neighbour, rank, distance) of the queries against all vectors: exact, ties by neighbour.
 
-    Queries are broadcast in blocks of about ``most_queries``, dealt by the hash of the key; each task keeps its k best for a
-    query before anything shuffles.
+    Queries are broadcast in blocks of about ``most_queries``, dealt by the hash of the key. A task goes over its vectors with matrix products and
+    keeps its k best for a query, so that what moves is k rows a query and task.
     """
     from pyspark.sql import Window
 
+    spark = vectors.sparkSession
     blocks = max(1, -(-queries.count() // most_queries))
-    w = Window.partitionBy("query").orderBy("distance", "neighbour")
+    kind = vectors.schema[key].dataType.simpleString()
+    rows = vectors.select(F.col(key).cast("long").alias("id"), F.col(column).cast("array<double>").alias("v")).filter("id is not null and v is not null")
     out = None
     for i in range(blocks):
         part = queries if blocks == 1 else queries.filter(F.pmod(F.xxhash64(key), F.lit(blocks)) == i)
-        q = part.select(F.col(key).alias("query"), F.col(column).alias("__q"))
-        pairs = vectors.join(F.broadcast(q), F.col(key) != F.col("query")).select("query", F.col(key).alias("neighbour"), squared_distance(F.col(column), F.col("__q")).alias("distance"))
-        found = pairs.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)  # the rank limit runs before the shuffle too
+        some = part.select(F.col(key).cast("long").alias("id"), F.col(column).cast("array<double>").alias("v")).filter("id is not null and v is not null").toPandas()
+        if some.empty:
+            continue
+        shared = spark.sparkContext.broadcast((some["id"].to_numpy(np.int64), np.array(some["v"].tolist(), float)))
+        found = rows.mapInArrow(lambda batches, shared=shared: _best_of_task(batches, *shared.value, k), "query long, neighbour long, distance double")
         out = found if out is None else out.unionAll(found)
-    return out
+    if out is None:
+        out = spark.createDataFrame([], "query long, neighbour long, distance double")
+    w = Window.partitionBy("query").orderBy("distance", "neighbour")
+    best = out.withColumn("rank", F.row_number().over(w)).filter(F.col("rank") <= k)
+    return best.select(F.col("query").cast(kind).alias("query"), F.col("neighbour").cast(kind).alias("neighbour"), "rank", "distance")
+
+
+def _best_of_task(batches: Iterator[pa.RecordBatch], ids: np.ndarray, points: np.ndarray, k: int, step: int = 1024) -> Iterator[pa.RecordBatch]:
+    """The k nearest of a task's vectors for each query, by distance and id."""
+    near = np.full((len(ids), k), np.inf)
+    who = np.full((len(ids), k), np.iinfo(np.int64).max)
+    norm = (points**2).sum(axis=1)
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        n, x = batch.column(0).to_numpy(), batch.column(1).values.to_numpy().reshape(batch.num_rows, -1)
+        order = np.lexsort((n, *x.T[::-1])) if len(n) > 1 else np.array([0])
+        n, x = n[order], x[order]
+        fresh = np.concatenate([[True], (x[1:] != x[:-1]).any(axis=1)])
+        first = np.flatnonzero(fresh)[np.cumsum(fresh) - 1]
+        few = np.arange(len(n)) - first <= k  # of equal vectors, k besides the query itself suffice
+        n, x = n[few], x[few]
+        own = (x**2).sum(axis=1)
+        for s in range(0, len(ids), step):
+            q, c = points[s : s + step], ids[s : s + step]
+            d = own[:, None] + norm[None, s : s + step] - 2 * x @ q.T
+            d[n[:, None] == c[None]] = np.inf
+            edge = near[s : s + step, -1].copy()
+            if len(n) > k:
+                edge = np.minimum(edge, np.partition(d, k - 1, axis=0)[k - 1])
+            at, col = np.nonzero(d <= edge + 1e-9 * (1 + np.abs(edge)))  # the product rounds: what may be near is measured anew
+            for lo in range(0, len(at), 200_000):
+                a, j = at[lo : lo + 200_000], col[lo : lo + 200_000]
+                exact = ((x[a] - q[j]) ** 2).sum(axis=1)
+                _keep_best(near[s : s + step], who[s : s + step], j, exact, n[a], k)
+    got = np.isfinite(near)
+    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(ids, got.sum(axis=1))), pa.array(who[got]), pa.array(near[got])], names=["query", "neighbour", "distance"])
+
+
+def _keep_best(near: np.ndarray, who: np.ndarray, query: np.ndarray, distance: np.ndarray, ids: np.ndarray, k: int) -> None:
+    """Merges found (query, distance, id) into the k best of each query, in place."""
+    touched = np.unique(query)
+    q = np.concatenate([np.repeat(touched, k), query])
+    d = np.concatenate([near[touched].ravel(), distance])
+    i = np.concatenate([who[touched].ravel(), ids])
+    order = np.lexsort((i, d, q))
+    q, d, i = q[order], d[order], i[order]
+    start = np.searchsorted(q, touched)
+    take = start[:, None] + np.arange(k)
+    near[touched], who[touched] = d[take], i[take]
 
 
 class Proxy:
