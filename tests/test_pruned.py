@@ -9,6 +9,7 @@ from virtab.exec.ledger import BudgetExceeded, Ledger
 from virtab.exec.materialize import Generator
 from virtab.plans.analyze import demand
 from virtab.plans.predicate import Atom, conj, disj
+from virtab.session import stored
 from virtab.sql.session import VirtualSession
 from virtab.workloads import analogues as wl
 
@@ -32,21 +33,23 @@ TEXTS = [
     "with b as (select blob_id, colour from colours where colour = 'blue') select b1.blob_id, f.total from b b1 join frames f on f.blob_id = b1.blob_id where f.total > (select avg(total) from frames)"]
 
 
-def everything(spark, schema, text):
-    """The text over all tables, every row of which is generated."""
+@pytest.fixture(scope="module")
+def everything(spark):
+    """All tables, every row of which is generated, and the calls that took."""
+    schema = wl.street(spark, TINY)
     g = Generator(schema)
     have = g.materialize([f"{n}.{c}" for n, v in schema.virtuals.items() for c in v.columns.names])
-    for n, df in have.items():
-        (df.select(schema.virtuals[n].columns.names) if n in schema.virtuals else df).createOrReplaceTempView(n)
-    return spark.sql(text), g.ledger.calls()
+    return {n: stored(df.select(schema.virtuals[n].columns.names) if n in schema.virtuals else df, f"all-{n}") for n, df in have.items()}, g.ledger.calls()
 
 
 @pytest.mark.parametrize("text", TEXTS)
-def test_text_equals_exhaustive_generation(spark, text):
+def test_text_equals_exhaustive_generation(spark, everything, text):
     s = VirtualSession(spark, wl.street(spark, TINY))
     got = sorted(map(str, s.sql(text).collect()))
-    want, calls = everything(spark, s.schema, text)
-    assert got == sorted(map(str, want.collect()))
+    tables, calls = everything
+    for n, df in tables.items():
+        df.createOrReplaceTempView(n)
+    assert got == sorted(map(str, spark.sql(text).collect()))
     assert s.ledger.calls() <= calls
 
 

@@ -21,16 +21,21 @@ class Model(Protocol):
 
 @dataclass
 class SqlModel:
-    """Expressions ``expr as name`` over the inputs; with ``explode``, ``posexplode``-style generation of ordinal and item first."""
+    """Expressions ``expr as name`` over the inputs; with ``explode``, ``posexplode``-style generation of ordinal and item first.
+
+    An expression may be a window over one input's rows. ``where`` filters what comes out.
+    """
 
     exprs: tuple[str, ...]
     explode: str | None = None
+    where: str | None = None
 
     def run(self, inputs: DataFrame, keys: tuple[str, ...], batch: int = 1) -> DataFrame:
         rows = inputs
         if self.explode:
             rows = inputs.selectExpr("*", f"posexplode({self.explode}) as (pos, item)")
-        return rows.selectExpr(*[f"`{k}`" for k in keys], *self.exprs)
+        out = rows.selectExpr(*[f"`{k}`" for k in keys], *self.exprs)
+        return out.filter(self.where) if self.where else out
 
 
 @dataclass

@@ -20,7 +20,7 @@ def _callable(path: str):
 def _model(spec: dict, spark: SparkSession, sf_dir: str):
     kind = spec.get("kind")
     if kind == "sql":
-        return SqlModel(tuple(spec["exprs"]), explode=spec.get("explode"))
+        return SqlModel(tuple(spec["exprs"]), explode=spec.get("explode"), where=spec.get("where"))
     if kind == "python":
         return PythonModel(_callable(spec["call"]), spec["returns"])
     if kind == "rest":

@@ -108,7 +108,7 @@ def filings(spark: SparkSession, sf: str) -> Schema:
     s.virtual("block_sentiment", "page_id long, block_no int, score double", ["page_id", "block_no"])
     s.virtual("block_entities", "page_id long, block_no int, entity_no int, entity string", ["page_id", "block_no", "entity_no"])
     s.mapping("layout_ocr", ["pages.page_id", "pages.html"], ["blocks.block_no", "blocks.text"], "many", price=VISION, batch=16,
-              model=SqlModel(("cast(pos + 1 as int) as block_no", "trim(regexp_replace(item, '<[^>]*>', '')) as text"), explode="slice(split(html, '<p>'), 2, 1000000)"))
+              model=SqlModel(("cast(pos as int) as block_no", "trim(regexp_replace(item, '<[^>]*>', '')) as text"), explode="split(html, '<p>')", where="block_no > 0"))
     at = ["blocks.page_id", "blocks.block_no", "blocks.text"]
     s.mapping("block_sentiment", at, ["block_sentiment.score"], "one", model=SqlModel((f"{score_sql('text')} as score",)), price=TEXT, batch=64)
     s.mapping("block_entities", at, ["block_entities.entity_no", "block_entities.entity"], "many", model=SqlModel(("cast(pos + 1 as int) as entity_no", "item as entity"), explode="regexp_extract_all(text, '[A-Z][a-z]+', 0)"), price=TEXT, batch=64)
@@ -122,8 +122,9 @@ def scans(spark: SparkSession, sf: str) -> Schema:
     s.virtual("layout", "page_id long, block_no int, start int, length int", ["page_id", "block_no"])
     s.virtual("ocr", "page_id long, block_no int, text string", ["page_id", "block_no"])
     s.virtual("ocr_sentiment", "page_id long, block_no int, score double", ["page_id", "block_no"])
-    pieces = "slice(transform(sequence(1, size(split(html, '<p>'))), i -> struct(cast(aggregate(slice(split(html, '<p>'), 1, i - 1), 0, (a, p) -> a + length(p) + 3) as int) as start, length(split(html, '<p>')[i - 1]) as length)), 2, 1000000)"
-    s.mapping("layout", ["pages.page_id", "pages.html"], ["layout.block_no", "layout.start", "layout.length"], "many", model=SqlModel(("cast(pos + 1 as int) as block_no", "item.start as start", "item.length as length"), explode=pieces), price=VISION, batch=16)
+    before = "coalesce(sum(length(item) + 3) over (partition by page_id order by pos rows between unbounded preceding and 1 preceding), 0)"  # within one page
+    s.mapping("layout", ["pages.page_id", "pages.html"], ["layout.block_no", "layout.start", "layout.length"], "many", price=VISION, batch=16,
+              model=SqlModel(("cast(pos as int) as block_no", f"cast({before} as int) as start", "length(item) as length"), explode="split(html, '<p>')", where="block_no > 0"))
     s.mapping("ocr", ["pages.page_id", "pages.html", "layout.page_id", "layout.block_no", "layout.start", "layout.length"], ["ocr.text"], "one", model=SqlModel(("trim(regexp_replace(substring(html, start + 1, length), '<[^>]*>', '')) as text",)), price=VISION, batch=16)
     s.mapping("ocr_sentiment", ["ocr.page_id", "ocr.block_no", "ocr.text"], ["ocr_sentiment.score"], "one", model=SqlModel((f"{score_sql('text')} as score",)), price=TEXT, batch=64)
     return s.validate()
