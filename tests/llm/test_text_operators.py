@@ -161,6 +161,23 @@ def test_linear_counts_equal_greedy_matching(unknown):
         assert c.count(w) == c[w] == naive(w, vocab, "", unknown), (vocab, w)
 
 
+def test_pieces_inside_a_word_equal_the_library(spark, tmp_path):
+    from tokenizers import Tokenizer, models
+
+    r = random.Random(4)
+    for k in range(300):
+        vocab = {"".join(r.choice("abc") for _ in range(r.randint(1, 4))) for _ in range(5)} | {"##" + "".join(r.choice("abc") for _ in range(r.randint(1, 4))) for _ in range(6)} | {"[UNK]"}
+        model = Tokenizer(models.WordPiece({p: i for i, p in enumerate(sorted(vocab))}, unk_token="[UNK]", max_input_chars_per_word=10**6))
+        c = tc.Counter(vocab - {"[UNK]"}, "", "word", "##")
+        for _ in range(20):
+            w = "".join(r.choice("abcd" if r.random() < 0.1 else "abc") for _ in range(r.randint(1, 14)))
+            assert c.count(w) == len(model.encode(w).ids), (vocab, w)
+    path = tmp_path / "vocab.txt"
+    path.write_text("un\n##able\n##a\n##ff\nable\n##fable\n[UNK]\n")
+    df = spark.createDataFrame([(1, "unable unaffable xyz"), (2, None)], "doc_id long, text string")
+    assert {x.doc_id: (x.n_words, x.n_tokens) for x in tc.token_counts(df, model_path=str(path)).collect()} == {1: (3, 2 + 4 + 1), 2: (0, 0)}
+
+
 def test_token_counts_of_documents(spark):
     m = sps.read_model(sps.model_blob())
     vocab = {p for p, t in zip(m.pieces, m.types) if t == sps.NORMAL}

@@ -12,6 +12,7 @@ separates; a word of any length is counted whole; rows that repeat an id are cou
 
 from __future__ import annotations
 
+import hashlib
 from collections import deque
 from collections.abc import Iterable, Iterator
 
@@ -27,40 +28,47 @@ _EDGE = 1 << 21  # over all code points
 
 
 class Counter:
-    def __init__(self, pieces: Iterable[str], lead: str = "", unknown: str = "bytes"):
+    """``lead`` goes before each word. With ``continuation`` (as "##") pieces that begin with it are those inside a word: they
+    make a second trie, and what is left of a word after a piece goes on in that one."""
+
+    def __init__(self, pieces: Iterable[str], lead: str = "", unknown: str = "bytes", continuation: str | None = None):
         if unknown not in ("bytes", "word"):
             raise ValueError("unknown is 'bytes' or 'word'")
         self.lead, self.unknown = lead, unknown
         vocab = {p for p in pieces if p}
-        weight = dict.fromkeys(vocab, 1)
-        for c in {c for p in vocab for c in p} - vocab:  # characters that only longer pieces hold
-            weight[c] = len(c.encode("utf-8", "surrogatepass")) if unknown == "bytes" else -1
+        inside = {p[len(continuation) :] for p in vocab if p.startswith(continuation) and p != continuation} if continuation else vocab
+        starts = {p for p in vocab if not p.startswith(continuation)} if continuation else vocab
+        letters = {c for p in starts | inside for c in p}
         self.edges: dict[int, int] = {}
-        ends, nodes = {}, 1
-        for p in weight:
-            at = 0
-            for c in p:
-                key = at * _EDGE + ord(c)
-                if key not in self.edges:
-                    self.edges[key] = nodes
-                    nodes += 1
-                at = self.edges[key]
-            ends[at] = weight[p]
-        self._link(ends, nodes)
+        self.inner = 1 if continuation else 0
+        ends, self.nodes = {}, self.inner + 1
+        for root, own in {0: starts, self.inner: inside}.items():
+            # characters that only longer pieces hold stand for unknown ones
+            weight = dict.fromkeys(own, 1) | {c: len(c.encode("utf-8", "surrogatepass")) if unknown == "bytes" else -1 for c in letters - own}
+            for p, w in weight.items():
+                at = root
+                for c in p:
+                    key = at * _EDGE + ord(c)
+                    if key not in self.edges:
+                        self.edges[key] = self.nodes
+                        self.nodes += 1
+                    at = self.edges[key]
+                ends[at] = w
+        self._link(ends)
         self.words: dict[str, int] = {}
         self.start = self._walk(lead)
 
-    def _link(self, ends: dict[int, int], nodes: int) -> None:
+    def _link(self, ends: dict[int, int]) -> None:
         """Failure links and popped counts, breadth first. A popped count below 0 stands for an unknown character."""
         children: dict[int, list[tuple[int, int]]] = {}
         for key, child in self.edges.items():
             children.setdefault(key // _EDGE, []).append((key % _EDGE, child))
-        self.fail, self.pops = [0] * nodes, [0] * nodes
-        self.bad = [False] * nodes
-        queue = deque([(0, 0, 0)])
+        self.fail, self.pops = [self.inner] * self.nodes, [0] * self.nodes
+        self.bad = [False] * self.nodes
+        queue = deque((root, root, 0) for root in sorted({0, self.inner}))
         while queue:
             node, parent, c = queue.popleft()
-            if node:
+            if node > self.inner:
                 if node in ends:
                     self.pops[node], self.bad[node] = abs(ends[node]), ends[node] < 0
                 else:
@@ -71,13 +79,13 @@ class Counter:
             queue.extend((child, node, c) for c, child in children.get(node, ()))
 
     def _walk(self, s: str, node: int = 0, n: int = 0, bad: bool = False) -> tuple[int, int, bool]:
-        edges, fail, pops = self.edges, self.fail, self.pops
+        edges, fail, pops, inner = self.edges, self.fail, self.pops, self.inner
         for ch in s:
             c = ord(ch)
             while (nxt := edges.get(node * _EDGE + c)) is None:
-                if not node:
+                if node <= inner:
                     n += len(ch.encode("utf-8", "surrogatepass"))
-                    bad, nxt = True, 0
+                    bad, nxt = True, inner
                     break
                 n += pops[node]
                 bad = bad or self.bad[node]
@@ -88,7 +96,7 @@ class Counter:
     def count(self, word: str) -> int:
         """Tokens of one word."""
         node, n, bad = self._walk(word, *self.start)
-        while node:
+        while node > self.inner:
             n += self.pops[node]
             bad = bad or self.bad[node]
             node = self.fail[node]
@@ -109,17 +117,33 @@ def model_counter(blob: bytes) -> Counter:
     return Counter((p for p, t in zip(m.pieces, m.types) if t in (NORMAL, USER)), MARK, "bytes" if m.byte_fallback else "word")
 
 
+def list_counter(blob: bytes) -> Counter:
+    """Of a vocabulary file with a piece a line, those inside a word marked by ##; a word with an unknown character is one token."""
+    return Counter(blob.decode().splitlines(), "", "word", "##")
+
+
+_counters: dict[str, Counter] = {}
+
+
 def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", model_path: str | None = None) -> DataFrame:
-    """Per document: n_words, n_tokens of the whole text. The vocabulary (under 1 MB) travels with the task."""
+    """Per document: n_words, n_tokens of the whole text. The vocabulary (a .model, or a .txt of pieces; under 16 MB) travels with the task; a worker builds its automaton once."""
     ship(docs.sparkSession)
-    blob = model_blob(model_path)
+    blob, listed = model_blob(model_path), (model_path or "").endswith(".txt")
+    if len(blob) > 16 << 20:
+        raise ValueError("vocabularies over 16 MB are not sent with tasks")
+    key = hashlib.sha256(blob).hexdigest()
 
     @F.pandas_udf("n_words long, n_tokens long")
     def counted(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        counter = model_counter(blob)
-        for texts in batches:
-            words = [t.split() if t else [] for t in texts]
-            yield pd.DataFrame({"n_words": np.fromiter(map(len, words), np.int64, len(words)), "n_tokens": np.array([sum(map(counter.__getitem__, w)) for w in words], np.int64)})
+        if key not in _counters:
+            _counters[key] = (list_counter if listed else model_counter)(blob)
+        counter = _counters[key]
+        try:
+            for texts in batches:
+                words = [t.split() if t else [] for t in texts]
+                yield pd.DataFrame({"n_words": np.fromiter(map(len, words), np.int64, len(words)), "n_tokens": np.array([sum(map(counter.__getitem__, w)) for w in words], np.int64)})
+        finally:  # the worker lives on: the words it remembers must not
+            counter.words.clear()
 
     return docs.select(F.col(id_col), counted(F.col(text_col)).alias("c")).select(id_col, "c.n_words", "c.n_tokens")
 
