@@ -40,7 +40,7 @@ def aggregate_over(base: DataFrame, key: list[str], rows_of: Callable[[DataFrame
                    budget: Budget | None = None, pilot: int = 100, seed: int = 0, kind: str = "normal", ledger: Ledger | None = None, looks: int = 3, row_key: list[str] | None = None, per_blob: int | None = None, max_fanout: int | None = None, value_bound: float | None = None, parts: tuple[str, ...] = ("variance",)) -> Answer:
     """Grows a hash-ordered sample until the interval is narrow enough, the budget is spent, or every blob is in.
 
-    The risk is split over at most ``looks`` looks at the data. A sample of all blobs is exact. With ``parts`` naming "bias", half of the
+    The risk is split over at most ``looks`` looks at the data, most of it for the one after the pilot, which is sized to be the last. A sample of all blobs is exact. With ``parts`` naming "bias", half of the
     risk goes to blobs of strata that no draw hit: their rows may move the answer by ``max_fanout * value_bound`` times
     their share at most, which widens the limits on both sides; both constants must be declared.
     """
@@ -49,12 +49,12 @@ def aggregate_over(base: DataFrame, key: list[str], rows_of: Callable[[DataFrame
     total = base.count()
     budget = budget or Budget()
     n, look, flags = min(pilot, total), 0, []
-    risk = (1 - confidence) / (looks if error is not None else 1)
+    risks = [(1 - confidence) * share for share in look_shares(looks if error is not None else 1)]
     biased = "bias" in parts
     if biased and (max_fanout is None or (value_bound is None and agg != "count")):
         raise ValueError("the bias term needs a declared max_fanout and value bound")
-    risk = risk / 2 if biased else risk
     while True:
+        risk = risks[look] / 2 if biased else risks[look]
         look += 1
         if budget.blobs is not None:
             n = min(n, budget.blobs)
@@ -87,11 +87,20 @@ def aggregate_over(base: DataFrame, key: list[str], rows_of: Callable[[DataFrame
                 flags.append("unseen_mass")
             return Answer(est, lo, hi, n, total, ledger.calls(), ledger.dollars(), flags)
         # the size whose interval should be narrow enough, with an allowance for a spread the pilot saw too small
-        q = student(1 - risk, max(1, m.n - 1))
+        q = student(1 - risks[look] / (2 if biased else 1), max(1, m.n - 1))
         one = m.spread(agg, 0) * math.sqrt(m.n) if agg == "avg" else m.spread(agg, total) * math.sqrt(m.n) / math.sqrt(max(1e-9, 1 - m.n / total))
         need = (q * one / (error * abs(est))) ** 2 if est else 4 * n
         need = need / (1 + need / total)
-        n = min(total, max(2 * n, math.ceil(1.2 * need)), affordable(budget, ledger, n))
+        n = min(total, max(math.ceil(1.25 * n), math.ceil(1.15 * need)), affordable(budget, ledger, n))
+
+
+def look_shares(looks: int) -> list[float]:
+    """Shares of the risk: a tenth for the pilot's look, most for the next, the rest evenly for those after it."""
+    if looks <= 1:
+        return [1.0]
+    if looks == 2:
+        return [0.1, 0.9]
+    return [0.1, 0.7, *[0.2 / (looks - 2)] * (looks - 2)]
 
 
 def affordable(budget: Budget, ledger: Ledger, n: int) -> int:
