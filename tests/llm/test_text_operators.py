@@ -216,6 +216,68 @@ def test_clashing_columns(spark, model):
     assert kept.columns == df.columns and [tuple(r) for r in kept.collect()] == [(1, EN, "p", 2.0, "q")]
 
 
+def brute_language(rows, text, switch=6.0):
+    """Counts by hand, a score for every word and language, and the best of all paths by a full table."""
+    import math
+    import re
+    from collections import Counter, defaultdict
+
+    find = re.compile(r"[^\W\d_]+").findall
+    count = {k: defaultdict(Counter) for k in "wgs"}
+    for _, t, lang in rows:
+        if t is None or lang is None:
+            continue
+        for w in map(str.lower, find(t)):
+            count["w"][lang][w] += 1
+            count["s"][lang][li.script_of(w)] += 1
+            p = f" {w} "
+            for j in range(len(p) - 2):
+                count["g"][lang][p[j : j + 3]] += 1
+    langs = sorted(count["w"])
+    log = lambda kind, lang, item: math.log((count[kind][lang][item] + 0.1) / (sum(count[kind][lang].values()) + 1.0))
+    none = lambda kind, lang: math.log(0.1 / (sum(count[kind][lang].values()) + 1.0))
+    words = find(text or "")
+    if not any(c.isalpha() for w in words for c in w) or not langs:
+        return "und", 0.0
+    table = []
+    for w in words:
+        p, low = f" {w.lower()} ", w.lower()
+        grams = [p[j : j + 3] for j in range(len(p) - 2)]
+        known_g = {g for g in grams if any(count["g"][x][g] for x in langs)}
+        g = {x: sum(log("g", x, k) if k in known_g else none("g", x) for k in grams) / len(grams) for x in langs}
+        known = any(count["w"][x][low] for x in langs)
+        own = {x: log("w", x, low) if known else none("w", x) + g[x] - max(g.values()) for x in langs}
+        score = {x: 0.5 * g[x] + 0.5 * own[x] for x in langs}
+        used = {x for x in langs if (count["s"][x][li.script_of(w)] + 0.1) / (sum(count["s"][x].values()) + 1.0) > 1e-3}
+        if used and any(count["s"][x][li.script_of(w)] for x in langs):
+            least = min(score.values()) - 20.0
+            score = {x: score[x] if x in used else least for x in langs}
+        table.append(score)
+    best = [{x: (table[0][x], [x]) for x in langs}]
+    for row in table[1:]:
+        best.append({x: max(((v - (y != x) * switch + row[x], path + [x]) for y, (v, path) in best[-1].items()), key=lambda o: o[0]) for x in langs})
+    value, path = max(best[-1].values(), key=lambda o: o[0])
+    share = {x: sum(len(w) for w, y in zip(words, path) if y == x) for x in langs}
+    lang = max(langs, key=lambda x: (share[x], [-ord(c) for c in x]))
+    mine = [row for row, y in zip(table, path) if y == lang]
+    edge = sum(r[lang] - max(r[x] for x in langs if x != lang) for r in mine) / len(mine)
+    return lang, share[lang] / sum(share.values()) / (1 + math.exp(-max(-30.0, min(30.0, 2 * edge))))
+
+
+def test_predictions_equal_brute_force(spark):
+    r = random.Random(8)
+    vocab = {"en": EN.split(), "de": DE.split(), "ru": "дом и сад со многими из этих вещей".split()}
+    rows = [(i, " ".join(r.choice(vocab[x]) for _ in range(12)), x) for i, x in enumerate(["en", "de", "ru"] * 20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = li.fit(df)
+    every = [w for v in vocab.values() for w in v] + ["unknown", "wörter", "слово", "x", "ΑΒΓ"]
+    tests = [(i, " ".join(r.choice(every if i % 2 else vocab[r.choice("en de ru".split())]) for _ in range(r.randint(1, 14)))) for i in range(80)] + [(90, None), (91, "12 !"), (92, f"{EN} {DE}")]
+    got = {x.doc_id: (x.lang_pred, x.score) for x in li.predict(spark.createDataFrame(tests, "doc_id long, text string"), model).collect()}
+    for i, text in tests:
+        want = brute_language(rows, text)
+        assert got[i][0] == want[0] and got[i][1] == pytest.approx(want[1], abs=1e-9), text
+
+
 def test_spans_of_mixed_text(spark, model):
     lab = li.Labeller(model)
     spans = lab.spans(f"{EN}. {DE}! {EN}")
