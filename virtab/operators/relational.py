@@ -461,7 +461,14 @@ def sample_stratified(spark: SparkSession, sf: str) -> DataFrame:
     return reservoir(table(spark, sf, "orders"), ["o_orderkey"], 10, ["o_orderpriority"], 7).select("o_orderpriority", "o_orderkey")
 
 
-@query()
+POISSON_SQL = """
+with p as (select 500.0 / count(*) as m from orders), c as (select k, (select sum(exp(-m) * pow(m, j) / factorial(j::int)) from range(0, 30) t(j) where j <= k) as below from range(0, 30) v(k), p),
+u as (select o_orderkey, ('0x' || substr(md5('7:' || o_orderkey), 1, 8))::bigint / 4294967296.0 as u from orders)
+select o_orderkey, count(*)::int as copies from u join c on u >= below group by o_orderkey
+"""
+
+
+@query(POISSON_SQL)
 def sample_poisson(spark: SparkSession, sf: str) -> DataFrame:
     from ..approx.sampling import sample_blobs
 
