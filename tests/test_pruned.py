@@ -56,7 +56,7 @@ def test_text_equals_exhaustive_generation(spark, everything, text):
 def test_filters_that_are_no_sql_prune_nothing(spark, everything):
     spark.udf.register("low_total", lambda t: t < 100000, "boolean")
     s = VirtualSession(spark, wl.street(spark, TINY))
-    text = "select c.blob_id, c.object_id from colours c join frames f on c.blob_id = f.blob_id where low_total(f.total) and f.ts < timestamp_ntz '1995-01-01 00:00:00' and f.camera in (0, 7)"
+    text = "select c.blob_id, c.object_id from colours c join frames f on c.blob_id = f.blob_id where low_total(f.total) and f.ts > timestamp_ntz '1997-01-01 00:00:00' and f.camera in (0, 7)"
     got = sorted(map(str, s.sql(text).collect()))
     for n, df in everything[0].items():
         df.createOrReplaceTempView(n)
