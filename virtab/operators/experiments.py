@@ -99,26 +99,32 @@ FILINGS_SQL = f"""
 with {t.BLOCKS}, {t.ENTITIES}, pilot as (select page_id from pages order by {t.unit('page_id', SEED)}, page_id limit {PILOT}),
 e as (select distinct page_id, block_no from block_entities where entity = 'The'),
 c as (select b.page_id in (from pilot) as bought, score > 0.5 as pos, e.page_id is not null as named from blocks b left join e on b.page_id = e.page_id and b.block_no = e.block_no),
-k as (select 'entity first' as how, sum(1 + named::int) as n from c union all select 'positive first', sum(1 + pos::int) from c union all select 'exhaustive', 2 * count(*) from c), d as (select count(*) as pages from pages)
+k as (select 'adaptive' as how, sum(case when bought then 2 else 1 + named::int end) as n from c union all select 'entity first', sum(1 + named::int) from c union all select 'positive first', sum(1 + pos::int) from c union all select 'exhaustive', 2 * count(*) from c), d as (select count(*) as pages from pages)
 select how, (n + pages)::bigint as calls, round(n * {TEXT} + pages * {VISION}, 5)::double as dollars from k, d
 """
 
 
 @query(FILINGS_SQL)
-def cost_static_filings(spark: SparkSession, sf: str) -> DataFrame:
-    """Positive blocks that hold an entity: both models cost alike, so the order is a matter of chances."""
-    q = Query(wl.filings(spark, sf), ("blocks.page_id", "blocks.block_no"), conj(Atom("block_sentiment.score", ">", 0.5), Atom("block_entities.entity", "=", "The")))
-    return cost_rows(spark, q, {"entity first": [0, 1], "positive first": [1, 0]}).filter("how <> 'adaptive'")
-
-
-@query()
 def cost_adaptive_filings(spark: SparkSession, sf: str) -> DataFrame:
+    """Positive blocks that hold an entity: both models cost alike, and few entities are the one, so that clause goes first."""
     q = Query(wl.filings(spark, sf), ("blocks.page_id", "blocks.block_no"), conj(Atom("block_sentiment.score", ">", 0.5), Atom("block_entities.entity", "=", "The")))
     return cost_rows(spark, q, {"entity first": [0, 1], "positive first": [1, 0]}, groups=F.regexp_extract("url", "/(en|de|fr|es)/", 1))
 
 
-@query()
+POSTS_SQL = f"""
+with p as (select conv_id, turn from conversations order by {t.unit("conv_id || '|' || turn", SEED)}, conv_id, turn limit {PILOT}),
+c as (select c.role, p.turn is not null as bought, {t.score('text')} > 0.5 as pos, list_contains(regexp_extract_all(text, '[A-Z][a-z]+'), 'The') as named from conversations c left join p on c.conv_id = p.conv_id and c.turn = p.turn),
+seen as (select role, sum(named::int) as e, sum(pos::int) as p, count(*) as n from c where bought group by role), w as (select (sum(e) + 0.5) / (sum(n) + 1) as e, (sum(p) + 0.5) / (sum(n) + 1) as p from seen),
+r as (select c.*, coalesce((s.e + w.e) / (s.n + 1), w.e) <= coalesce((s.p + w.p) / (s.n + 1), w.p) as first from c left join seen s on c.role is not distinct from s.role, w),
+k as (select 'adaptive' as how, sum(case when bought then 2 when first then 1 + named::int else 1 + pos::int end) as n from r
+  union all select 'entity first', sum(1 + named::int) from r union all select 'positive first', sum(1 + pos::int) from r union all select 'exhaustive', 2 * count(*) from r)
+select how, n::bigint as calls, round(n * {TEXT}, 5)::double as dollars from k
+"""
+
+
+@query(POSTS_SQL)
 def cost_adaptive_posts(spark: SparkSession, sf: str) -> DataFrame:
+    """Positive turns that name an entity: both models run on turns, so the chance is that of a turn."""
     q = Query(wl.posts(spark, sf), ("turns.conv_id", "turns.turn"), conj(Atom("post_sentiment.score", ">", 0.5), Atom("entities.entity", "=", "The")))
     return cost_rows(spark, q, {"entity first": [0, 1], "positive first": [1, 0]}, groups=F.col("role"))
 
