@@ -131,7 +131,7 @@ def cost_adaptive_posts(spark: SparkSession, sf: str) -> DataFrame:
 
 # selection, by data set ----------------------------------------------------------------------
 def _selection(spark: SparkSession, q: Query, key: list[str], truth: DataFrame, columns: list[str], **options) -> DataFrame:
-    got = select_query(q, recall=0.75, seed=SEED, **options)
+    got = select_query(q, recall=0.75, seed=SEED, correction="ratio", **options)
     full = float(count_calls(q.schema, columns).dollars())
     return judged_selection(spark, got, truth, key, full, q.base().rows.count())
 
@@ -173,7 +173,7 @@ def select_gallery(spark: SparkSession, sf: str) -> DataFrame:
     known = g.materialize(["traits.trait"], chosen)["traits"].toPandas().set_index("vec_id")
     scored = index.propagate(images, "vec_id", "embedding", reps, known.loc[reps["vec_id"], "trait"].to_numpy(), name="trait_guess")
     low = float(known["trait"].min())
-    scored = scored.select("vec_id", F.pow(F.col("trait_guess") - F.lit(low), F.lit(4.0)).alias("score"))
+    scored = scored.select("vec_id", F.exp((F.col("trait_guess") - F.lit(low)) * F.lit(12.0)).alias("score"))
     edge = 0.2266  # the upper tenth of the sum of two coordinates of a unit vector of 64
     q = Query(s, ("images.vec_id", "traits.trait"), Atom("traits.trait", ">", edge))
     truth = table(spark, sf, "embeddings").select("vec_id", (F.col("embedding")[0].cast("double") + F.col("embedding")[1].cast("double") > edge).cast("long").alias("matches"))
