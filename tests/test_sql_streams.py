@@ -148,4 +148,6 @@ def test_recall_is_judged_over_all_blobs(spark, monkeypatch):
     every = spark.range(n).select(F.col("id").alias("doc_id"), F.when(F.col("id") < n - rare, 1.0).otherwise(400.0).alias("score"), (F.col("id") >= n - rare).cast("long").alias("matches"))
     monkeypatch.setattr(extra, "_papers_score", lambda spark, sf: (every.select("doc_id", "score"), every.select("doc_id", "matches")))
     for r in extra.recall_over_seeds(spark, "").collect():
-        assert r.met == 1.0 and (r.mean_blobs == rare or r.correction == "certify" and rare <= r.mean_blobs <= n)
+        # a draw of a hundred without any of the rare blobs (one of some two hundred) returns the whole table; all others return exactly the rare ones
+        whole = (r.mean_blobs - rare) * r.seeds / (n - rare)
+        assert r.met == 1.0 and (abs(whole - round(whole)) < 1e-6 and 0 <= whole <= (5 if r.drawn == 100 else 0) or r.correction == "certify" and rare <= r.mean_blobs <= n)
