@@ -100,6 +100,18 @@ def test_scan_and_heap_merge_alike(codec):
                 sps.SCANNED = old
 
 
+def test_parts_are_cut_where_no_piece_joins(codec, library):
+    assert codec.parts("▁the,▁the.\nx▁▁") == ["▁the", ",", "▁the", ".\n", "x", "▁▁"] and codec.parts("") == []
+    r = random.Random(8)
+    for t in ["".join(r.choices("abé1 ²_.,!{\n界▁", k=r.randint(0, 30))) for _ in range(500)]:
+        s = codec.normalise(t)[0]
+        parts = codec.parts(s)
+        assert "".join(parts) == s and all(parts)
+        assert [p for part in parts for p in codec._merge(part)] == [p for run in codec.runs(s) for p in codec._merge(run)]
+        assert codec.encode(t) == library.encode(t, add_bos=True, add_eos=True)
+    assert codec.parts("▁a²." * 2) == ["▁a²."] * 2  # a piece joins ² and the full stop
+
+
 def test_spans_cover_the_text(codec):
     for t in texts(200, 4):
         raw = t.encode()

@@ -6,8 +6,10 @@ replacement strings) and notes, for every normalised character, the original byt
 Pairs then merge by score, leftmost first; characters outside the vocabulary become byte pieces.
 A piece's span is read off the alignment: ids and spans come from the same pass. Where the map is empty
 and spaces stay, every prefix stands for itself and the alignment is that of the characters. Pieces never hold the space mark after another
-character in such models, so each run "space marks, then other characters" is encoded on its own
-and remembered in a table of bounded size. Decoding joins the pieces' bytes.
+character in such models, so each run "space marks, then other characters" is encoded on its own.
+Runs are cut further between a letter and a sign where no piece of the vocabulary joins the two (read off the
+model), as no merge can cross such a place. Parts are remembered in a table of bounded size; one that is
+forgotten is encoded anew. Decoding joins the pieces' bytes.
 
 Defined results: null and empty texts encode to the begin and end ids alone and decode to "";
 invalid byte sequences of byte pieces decode to U+FFFD; a text of any length is encoded whole.
@@ -17,6 +19,7 @@ from __future__ import annotations
 
 import hashlib
 import heapq
+import re
 import struct
 from array import array
 from collections.abc import Iterator
@@ -144,6 +147,8 @@ class Codec:
         if USER in m.types or any(MARK in p.lstrip(MARK) for p in self.vocab):
             raise ValueError("pieces that cross a space mark, or user symbols, are not handled")
         self.cost = {p: -m.scores[i] for p, i in self.vocab.items()}
+        self.pair = {p: struct.pack("<II", i, len(p)) for p, i in self.vocab.items()}
+        self.cut = self._cuts()
         byte_ids = {p: i for i, (p, t) in enumerate(zip(m.pieces, m.types)) if t == BYTE}
         self.byte_id = [byte_ids.get(f"<0x{b:02X}>", m.unk) for b in range(256)]
         self.plain = [b"" if t == CONTROL else bytes([int(p[3:5], 16)]) if t == BYTE else (" ⁇ " if t == UNKNOWN else p.replace(MARK, " ")).encode() for p, t in zip(m.pieces, m.types)]
@@ -210,6 +215,17 @@ class Codec:
             out.append(MARK * lead)
         return out
 
+    def _cuts(self) -> re.Pattern:
+        """Parts of a text: space marks, then characters without a place where a letter meets a sign. Characters that some piece joins to a sign, and _, are neither."""
+        meet = {c for p in self.vocab for x in re.findall(r"(?=(\w[^\w▁]|[^\w▁]\w))", p) for c in x if re.match(r"\w", c)}
+        neither = "".join(map(re.escape, sorted(meet | {"_"})))
+        letters, signs = rf"[^\W{neither}]+", r"[^\w▁]+"
+        return re.compile(f"▁*(?:{letters}|{signs})?(?:[{neither}]+(?:{letters}|{signs})?)*")
+
+    def parts(self, s: str) -> list[str]:
+        """Parts that merge independently; joined, they give s."""
+        return self.cut.findall(s)[:-1]  # the last match is the empty one at the end
+
     def _merge(self, run: str) -> list[str]:
         """Merges the best-scored pair, leftmost first, until no pair is in the vocabulary."""
         if len(run) <= SCANNED:
@@ -259,21 +275,20 @@ class Codec:
     def _run(self, run: str) -> bytes:
         """Pairs (id, step) of a run: how many of its characters each id moves on. Byte pieces of one character move with the last of them."""
         pieces = self._merge(run)
-        ids, steps = list(map(self.vocab.get, pieces)), list(map(len, pieces))
-        if None in ids:
-            ids, steps = [], []
+        try:
+            got = b"".join(map(self.pair.__getitem__, pieces))
+        except KeyError:
+            pairs = array("I")
             for p in pieces:
                 i = self.vocab.get(p)
                 if i is not None:
-                    ids.append(i)
-                    steps.append(len(p))
+                    pairs.extend((i, len(p)))
                 else:  # one character outside the vocabulary
                     own = [self.byte_id[b] for b in p.encode()] if self.model.byte_fallback else [self.model.unk]
-                    ids += own
-                    steps += [0] * (len(own) - 1) + [1]
-        flat = array("I", ids + steps)
-        flat[::2], flat[1::2] = array("I", ids), array("I", steps)
-        got = flat.tobytes()
+                    for b in own[:-1]:
+                        pairs.extend((b, 0))
+                    pairs.extend((own[-1], 1))
+            got = pairs.tobytes()
         if len(run) <= 64:
             if len(self.packed) >= REMEMBERED:
                 self.packed.clear()
@@ -284,7 +299,7 @@ class Codec:
         """All ids with begin and end as little-endian unsigned 32-bit integers, and the byte spans of those between them."""
         s, at = self.normalise(text or "")
         known, run = self.packed.get, self._run
-        pairs = np.frombuffer(b"".join([known(r) or run(r) for r in self.runs(s)]), "<u4")
+        pairs = np.frombuffer(b"".join([known(r) or run(r) for r in self.parts(s)]), "<u4")
         ids = np.empty(len(pairs) // 2 + 2, "<u4")
         ids[0], ids[1:-1], ids[-1] = self.model.bos, pairs[::2], self.model.eos
         steps = pairs[1::2].astype(np.int64)
